@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import mixing, quality_rules, url_filter
+from . import html_text, mixing, packing, quality_model, quality_rules, token_files, url_filter
 from .common import table
 
 #: The rules that the URL query judges by.
@@ -30,4 +30,33 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("row.page_id", "host", "path", "rule", "verdict")
 
 
-QUERIES = {f.__name__: f for f in (op4_quality_rules, op8_mix_sources, op9_url_filter)}
+def op2_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    pieces = packing.pack(docs, capacity=1024, end_id=2, keep=["doc_id"])
+    return pieces.select("row.doc_id", "piece", "start", "length", F.crc32("ids").alias("ids_crc32"), "sequence_id", "offset")
+
+
+def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
+    fit = quality_model.Fit()
+    scored = quality_model.scored(docs, quality_model.train(docs, labels, fit, ~held_out), keep=["doc_id"])
+    return scored.select("row.doc_id", "score").select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= fit.threshold).cast("int").alias("predicted"))
+
+
+def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    manifest = token_files.write(table(spark, sf_dir, "documents"), end_id=0)
+    back = token_files.read(manifest)
+    return back.select("doc_id", "start", (F.octet_length("ids") / 4).cast("long").alias("n_tokens"), F.crc32("ids").alias("ids_crc32"))
+
+
+def op10_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    pages = table(spark, sf_dir, "pages")
+    text = html_text.extracted(pages, keep=["page_id", "url"])
+    return text.select("row.page_id", "row.url", "text", F.length("text").cast("long").alias("n_chars"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (op2_pack_sequences, op4_quality_rules, op5_quality_classifier, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
+}
