@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import html_text, mixing, packing, quality_model, quality_rules, token_files, url_filter
+from . import embedding_dedup, html_text, mixing, packing, quality_model, quality_rules, token_files, url_filter
 from .common import table
 
 #: The rules that the URL query judges by.
@@ -36,6 +36,10 @@ def op2_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pieces.select("row.doc_id", "piece", "start", "length", F.crc32("ids").alias("ids_crc32"), "sequence_id", "offset")
 
 
+def op3_embedding_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return embedding_dedup.deduplicated(table(spark, sf_dir, "embeddings"))
+
+
 def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs, labels = table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")
     held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0
@@ -58,5 +62,5 @@ def op10_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_pack_sequences, op4_quality_rules, op5_quality_classifier, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
+    for f in (op2_pack_sequences, op3_embedding_dedup, op4_quality_rules, op5_quality_classifier, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
 }
