@@ -193,9 +193,9 @@ def pack(docs: DataFrame, capacity: int = 1024, end_id: int = 2, keep: list[str]
     return placed.select("row", "piece", "start", ranked["length"].alias("length"), "ids", (F.col("first") + F.col("rank") - F.col("lo")).alias("sequence_id"), "offset")
 
 
-def packed_columns(docs: DataFrame, **how) -> DataFrame:
-    """pack() with docs' own columns beside the pieces' (as struct `piece_of` where a name of docs would clash)."""
-    out = pack(docs, **how)
+def packed_columns(docs: DataFrame, keep: list[str] | None = None, **how) -> DataFrame:
+    """pack() with docs' own columns beside the pieces' (a name that would clash gets `doc_` before it)."""
+    out = pack(docs, keep=keep, **how)
     new = ["piece", "start", "length", "ids", "sequence_id", "offset"]
-    own = [F.col("row." + ident(c)).alias(c if c.lower() not in new else f"doc_{c}") for c in docs.columns]
+    own = [F.col("row." + ident(c)).alias(c if c.lower() not in new else f"doc_{c}") for c in (docs.columns if keep is None else keep)]
     return out.select(*own, *new)

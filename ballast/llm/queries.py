@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import embedding_dedup, html_text, mixing, packing, quality_model, quality_rules, token_files, url_filter
+from . import embedding_dedup, html_text, minhash_dedup, mixing, packing, quality_model, quality_rules, token_files, url_filter
 from .common import table
 
 #: The rules that the URL query judges by.
@@ -30,6 +30,11 @@ def op9_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return judged.select("row.page_id", "host", "path", "rule", "verdict")
 
 
+def op1_minhash_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    return minhash_dedup.deduplicated(docs, minhash_dedup.Near(shingle=3, percent=85))
+
+
 def op2_pack_sequences(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     pieces = packing.pack(docs, capacity=1024, end_id=2, keep=["doc_id"])
@@ -62,5 +67,5 @@ def op10_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     f.__name__: f
-    for f in (op2_pack_sequences, op3_embedding_dedup, op4_quality_rules, op5_quality_classifier, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
+    for f in (op1_minhash_dedup, op2_pack_sequences, op3_embedding_dedup, op4_quality_rules, op5_quality_classifier, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
 }
