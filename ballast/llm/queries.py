@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import embedding_dedup, html_text, minhash_dedup, mixing, packing, quality_model, quality_rules, token_files, url_filter
+from . import embedding_dedup, html_text, katz, minhash_dedup, mixing, packing, quality_model, quality_rules, token_files, url_filter
 from .common import table
 
 #: The rules that the URL query judges by.
@@ -53,6 +53,13 @@ def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
     return scored.select("row.doc_id", "score").select("doc_id", held_out.alias("held_out"), "score", (F.col("score") >= fit.threshold).cast("int").alias("predicted"))
 
 
+def op6_katz_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text")
+    held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 1
+    scores = katz.scored(katz.fit(docs, ~held_out, katz.Katz(order=2)))
+    return scores.select("doc_id", (~F.col("trains")).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
+
+
 def op7_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     manifest = token_files.write(table(spark, sf_dir, "documents"), end_id=0)
     back = token_files.read(manifest)
@@ -67,5 +74,5 @@ def op10_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     f.__name__: f
-    for f in (op1_minhash_dedup, op2_pack_sequences, op3_embedding_dedup, op4_quality_rules, op5_quality_classifier, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
+    for f in (op1_minhash_dedup, op2_pack_sequences, op3_embedding_dedup, op4_quality_rules, op5_quality_classifier, op6_katz_scores, op7_token_files, op8_mix_sources, op9_url_filter, op10_main_text)
 }
