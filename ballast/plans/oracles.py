@@ -1 +1,242 @@
+"""SQL twins of the workload queries, for an engine that knows nothing of placements."""
+
+from __future__ import annotations
+
+from ..config import Machine
+
+N, B = 8, 64
+M = Machine()
 ORACLES: dict[str, str] = {}
+
+CANON = "SELECT o_orderkey AS k, o_custkey, o_orderpriority, l_linenumber, l_quantity, l_extendedprice FROM orders {how} JOIN lineitem ON o_orderkey = l_orderkey"
+for _name in (
+    "static plain overflow global_spread feedback native_merge native_shuffle_hash native_broadcast native_aqe interleave_ffd_greedy interleave_sorted_deal interleave_snake interleave_exact_sizes "
+    "interleave_faithful relocate_stop relocate_skip relocate_gated relocate_model_gate relocate_two_step local_first_refuse local_first_accept local_first_topk local_first_bytes local_first_build "
+    "merge_hint auto auto_model split_hot"
+).split():
+    ORACLES[f"join_{_name}"] = CANON.format(how="")
+for _how in ("left", "right", "full"):
+    ORACLES[f"join_{_how}"] = CANON.format(how=_how).replace("o_orderkey AS k", "coalesce(o_orderkey, l_orderkey) AS k")
+for _how, _not in (("semi", ""), ("anti", "NOT ")):
+    ORACLES[f"join_{_how}"] = f"SELECT o_orderkey AS k, o_custkey, o_orderpriority FROM orders WHERE {_not}EXISTS (SELECT 1 FROM lineitem WHERE l_orderkey = o_orderkey)"
+
+ORACLES |= {
+    "join_residual": CANON.format(how="") + " AND l_extendedprice > o_custkey * 30",
+    "join_composite": "SELECT l.l_partkey, l.l_suppkey, l.l_orderkey, l.l_linenumber, times FROM lineitem l JOIN (SELECT l_partkey, l_suppkey, count(*) AS times FROM lineitem GROUP BY ALL) p USING (l_partkey, l_suppkey)",
+    "join_nullsafe": "SELECT o.k, o_orderkey, c_name FROM (SELECT nullif(o_custkey % 50, 0) AS k, o_orderkey FROM orders) o JOIN (SELECT nullif(c_custkey, 0) AS k, c_name FROM customer WHERE c_custkey < 50) c ON o.k IS NOT DISTINCT FROM c.k",
+    "join_selfjoin": "SELECT a.user_id, a.event_id AS error_id, b.event_id AS click_id FROM events a JOIN events b USING (user_id) WHERE a.event_type = 'error' AND b.event_type = 'click'",
+    "join_chain": "SELECT r_name, n_name, c_custkey AS ck, o_orderkey AS k, l_linenumber, l_extendedprice FROM region JOIN nation ON r_regionkey = n_regionkey JOIN customer ON n_nationkey = c_nationkey JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey",
+    "asof_events": "SELECT user_id, event_id AS error_id, (SELECT max(c.event_id) FROM events c WHERE c.event_type = 'click' AND c.user_id = e.user_id AND c.ts = (SELECT max(m.ts) FROM events m WHERE m.event_type = 'click' AND m.user_id = e.user_id AND m.ts <= e.ts)) AS click_id FROM events e WHERE event_type = 'error'",
+    "interval_events": "SELECT a.user_id, a.event_id AS error_id, b.event_id AS click_id FROM events a JOIN events b USING (user_id) WHERE a.event_type = 'error' AND b.event_type = 'click' AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 DAY",
+    "range_prices": "SELECT band, count(*) AS parts FROM part JOIN (SELECT i AS band, i * 50.0 AS low, i * 50.0 + 75.0 AS high FROM range(40) t(i)) ON p_retailprice >= low AND p_retailprice < high GROUP BY band",
+    "theta_regions": "SELECT a.r_regionkey AS a, b.r_regionkey AS b FROM region a JOIN region b ON a.r_regionkey < b.r_regionkey",
+}
+
+# ---- directories ---------------------------------------------------------------------------------------------------------------
+
+
+def subs(buckets: int = B, nodes: int = N, bucket: str | None = None) -> str:
+    """Sub-bucket sizes of the canonical pair as a common table `subs`."""
+    cut = bucket or "{k} % {b}"
+    left, right = (f"CAST({cut.format(k=k, b=buckets)} AS INT)" for k in ("o_orderkey", "l_orderkey"))
+    return f"""raw AS (
+        SELECT 'l' AS side, {left} AS bucket, CAST(o_orderkey % {nodes} AS INT) AS src FROM orders
+        UNION ALL SELECT 'r', {right}, CAST((l_orderkey * 7 + l_linenumber) % {nodes} AS INT) FROM lineitem),
+      subs AS (SELECT side, bucket, src, count(*) AS n, count(*) * 200 AS bytes FROM raw GROUP BY side, bucket, src)"""
+
+
+MD5 = "CAST('0x' || substr(md5(CAST({k} AS VARCHAR)), 1, 8) AS BIGINT) % {b}"
+DIRECTORY = """SELECT bucket, CAST(sum(CASE WHEN side = 'l' THEN n ELSE 0 END) AS BIGINT) AS rows_l, CAST(sum(CASE WHEN side = 'r' THEN n ELSE 0 END) AS BIGINT) AS rows_r,
+    CAST(sum(CASE WHEN side = 'l' THEN bytes ELSE 0 END) AS BIGINT) AS bytes_l, CAST(sum(CASE WHEN side = 'r' THEN bytes ELSE 0 END) AS BIGINT) AS bytes_r, CAST(sum(n) AS BIGINT) AS weight FROM subs GROUP BY bucket"""
+SUPP = f"SELECT CAST(l_suppkey % {B} AS INT) AS bucket, count(*) AS weight FROM lineitem GROUP BY 1"
+LINES = f"SELECT CAST(l_orderkey % {B} AS INT) AS bucket, CAST((l_orderkey * 7 + l_linenumber) % {N} AS INT) AS src, l_orderkey, l_linenumber, l_quantity, l_extendedprice FROM lineitem"
+ORDER = "l_orderkey, l_linenumber, l_quantity, l_extendedprice"
+
+
+def spread(start: str, by: str = "src, bucket", order: str = ORDER) -> str:
+    return f"SELECT bucket, CAST(({start} + row_number() OVER (PARTITION BY {by} ORDER BY {order}) - 1) % {N} AS INT) AS spread FROM ({LINES})"
+
+
+def counts(inner: str) -> str:
+    return f'SELECT bucket, spread, count(*) AS "rows" FROM ({inner}) GROUP BY ALL'
+
+
+ORACLES |= {
+    "bucket_directory": f"WITH {subs()} {DIRECTORY}",
+    "bucket_directory_md5": f"WITH {subs(bucket=MD5)} SELECT bucket, CAST(sum(n) AS BIGINT) AS weight FROM subs GROUP BY bucket",
+    "subbucket_matrix": f'WITH {subs()} SELECT side, bucket, src, n AS "rows", bytes FROM subs',
+    "subbucket_pivot": f"WITH {subs()} SELECT bucket, " + ", ".join(f"CAST(sum(CASE WHEN src = {i} THEN n ELSE 0 END) AS BIGINT) AS n{i}" for i in range(N)) + " FROM subs GROUP BY bucket",
+    "subbucket_rollup": f'WITH {subs()} SELECT side, bucket, src, CAST(sum(n) AS BIGINT) AS "rows" FROM subs GROUP BY CUBE (side, bucket, src)',
+    "directory_bytes": f"""SELECT 'l' AS side, CAST(doc_id % {B} AS INT) AS bucket, CAST(doc_id % {N} AS INT) AS src, count(*) AS "rows", CAST(sum(n_chars) AS BIGINT) AS bytes FROM documents GROUP BY ALL""",
+    "local_estimate_error": f"""WITH c AS ({counts(spread("0"))}), t AS (SELECT bucket, CAST(sum("rows") AS BIGINT) AS weight, CAST(sum(CASE WHEN spread = 0 THEN "rows" ELSE 0 END) * {N} AS BIGINT) AS estimate FROM c GROUP BY bucket)
+        SELECT *, abs(estimate - weight) AS error FROM t""",
+    "spread_zero": counts(spread("0")),
+    "spread_staggered": counts(spread("src")),
+    "spread_global": counts(spread("0", "bucket", "src, " + ORDER)),
+    "spread_counter": counts(spread("0")),
+    "spread_balance": " UNION ALL ".join(f"""SELECT '{n}' AS start, max(gap) AS gap FROM (SELECT max("rows") - min("rows") AS gap FROM ({counts(spread(s))}) GROUP BY bucket)""" for n, s in (("zero", "0"), ("sender", "src"))),
+    "assign_sorted_deal": f"SELECT bucket, weight, CAST((row_number() OVER (ORDER BY weight DESC, bucket) - 1) % {N} AS INT) AS dest FROM ({SUPP})",
+    "assign_snake": f"""SELECT bucket, weight, CAST(CASE WHEN (i // {N}) % 2 = 1 THEN {N - 1} - i % {N} ELSE i % {N} END AS INT) AS dest FROM (SELECT *, row_number() OVER (ORDER BY weight DESC, bucket) - 1 AS i FROM ({SUPP}))""",
+    "assign_best_holder": f"""WITH {subs()}, t AS (SELECT bucket, src, CAST(sum(n) AS BIGINT) AS r FROM subs GROUP BY ALL) SELECT bucket, src AS node, r AS "rows" FROM (SELECT *, row_number() OVER (PARTITION BY bucket ORDER BY r DESC, src) AS i FROM t) WHERE i = 1""",
+    "assign_candidates": f"""WITH {subs()}, t AS (SELECT bucket, src, CAST(sum(n) AS BIGINT) AS "rows" FROM subs GROUP BY ALL) SELECT bucket, src, "rows", i AS place FROM (SELECT *, row_number() OVER (PARTITION BY bucket ORDER BY "rows" DESC, src) AS i FROM t) WHERE i <= 2""",
+    "key_cardinality": "SELECT count(DISTINCT l_orderkey) AS keys FROM lineitem",
+    "hot_keys": 'SELECT lang, count(*) AS "rows" FROM documents GROUP BY lang HAVING count(*) > 0.2 * (SELECT count(*) FROM documents)',
+    "hottest_buckets": f"SELECT bucket, weight FROM ({SUPP}) ORDER BY weight DESC, bucket LIMIT 5",
+    "indivisible_floor": f"SELECT max(weight) AS largest, sum(weight) / {N}::DOUBLE AS mean, max(weight) / (sum(weight) / {N}::DOUBLE) AS floor FROM ({SUPP})",
+    "overflowed_buckets": f"WITH {subs()} SELECT bucket, bytes_l, bytes_r FROM ({DIRECTORY}) WHERE bytes_l + bytes_r > 236000",
+}
+
+
+def greedy(items: str, start: str) -> str:
+    """Largest first to the least load, as a recursion that carries the loads. items: bucket, weight; start: a list of loads."""
+    return f"""WITH RECURSIVE items AS ({items}), d AS (SELECT bucket, weight, row_number() OVER (ORDER BY weight DESC, bucket) AS i FROM items),
+      walk AS (SELECT CAST(0 AS BIGINT) AS i, CAST({start} AS BIGINT[]) AS loads
+        UNION ALL SELECT d.i, list_concat(list_concat(loads[1:list_position(loads, list_min(loads)) - 1], [loads[list_position(loads, list_min(loads))] + d.weight]), loads[list_position(loads, list_min(loads)) + 1:])
+        FROM walk JOIN d ON d.i = walk.i + 1),
+      final AS (SELECT loads FROM walk ORDER BY i DESC LIMIT 1)
+      SELECT CAST(j AS INT) AS node, loads[j + 1] AS "rows" FROM final, range({N}) t(j)"""
+
+
+HOME24 = f"CASE WHEN bucket < 24 THEN 0 ELSE 1 + (bucket - 24) % {N - 1} END"
+_RUN = f"SELECT bucket, weight, {HOME24} AS home, sum(weight) OVER (PARTITION BY {HOME24} ORDER BY weight DESC, bucket ROWS UNBOUNDED PRECEDING) AS upto, sum(weight) OVER (PARTITION BY {HOME24}) AS total, sum(weight) OVER () / {N}.0 AS mean FROM ({SUPP})"
+_KEPT = f"SELECT *, (total <= mean OR upto <= mean) AS kept FROM ({_RUN})"
+HOT = 427  # buckets of 1024 that the hot map gives node 0 of 8 at skew 0.8
+_HOT = f"CASE WHEN bucket < {HOT} THEN 0 ELSE 1 + (bucket - {HOT}) % {N - 1} END"
+_HOT_LOADS = f"{subs(1024)}, loads AS (SELECT CAST({_HOT} AS INT) AS node, CAST(sum(n) AS BIGINT) AS n, CAST(sum(bytes) AS BIGINT) AS bytes FROM subs GROUP BY 1)"
+_FLOWS = f"{subs(1024)}, flows AS (SELECT src AS from_node, CAST({_HOT} AS INT) AS to_node, CAST(sum(n) AS BIGINT) AS n, CAST(sum(bytes) AS BIGINT) AS bytes FROM subs GROUP BY 1, 2)"
+_BALANCE = "SELECT max(n)::DOUBLE AS hot, (sum(n) - max(n))::DOUBLE / (count(*) - 1) AS cold, sum(n)::DOUBLE AS total, count(*) AS k FROM loads"
+
+
+def _kept_sql(rule_home: str) -> str:
+    return f"""WITH {subs(1024)}, d AS (SELECT bucket, sum(n) AS weight, {rule_home} AS home FROM subs GROUP BY bucket),
+      r AS (SELECT *, sum(weight) OVER (PARTITION BY home ORDER BY weight DESC, bucket ROWS UNBOUNDED PRECEDING) AS upto, sum(weight) OVER (PARTITION BY home) AS total, sum(weight) OVER () / {N}.0 AS mean FROM d)
+      SELECT CAST(home AS INT) AS node, CAST(sum(CASE WHEN total <= mean OR upto <= mean THEN weight ELSE 0 END) AS BIGINT) AS kept, CAST(sum(CASE WHEN total <= mean OR upto <= mean THEN 0 ELSE weight END) AS BIGINT) AS excess FROM r GROUP BY home"""
+
+
+ORACLES |= {
+    "assign_largest_first": greedy(SUPP, "[" + ", ".join("0" * N) + "]"),
+    "assign_largest_first_udtf": greedy(SUPP, "[" + ", ".join("0" * N) + "]"),
+    "relocate_loads": greedy(f"SELECT bucket, weight FROM ({_KEPT}) WHERE NOT kept", f"(SELECT list(s ORDER BY h) FROM (SELECT h, coalesce(sum(CASE WHEN kept THEN weight END), 0)::BIGINT AS s FROM range({N}) t(h) LEFT JOIN ({_KEPT}) ON home = h GROUP BY h))"),
+    "retain_stop": _kept_sql(_HOT),
+    "loads_static": f'WITH {_HOT_LOADS} SELECT node, n AS "rows", bytes FROM loads',
+    "sigma_static": f"WITH {_HOT_LOADS} SELECT hot, cold, total, round(1 - cold / hot, 9) AS sigma, round(hot / total, 9) AS hot_share, round(hot * k / total, 9) AS ratio FROM ({_BALANCE})",
+    "balance_measures": f"WITH {_HOT_LOADS}, o AS (SELECT n, row_number() OVER (ORDER BY n) AS i FROM loads) SELECT round(stddev_pop(n), 6) AS deviation, round((2 * sum(i * n) - (count(*) + 1) * sum(n)) / (count(*) * sum(n))::DOUBLE, 9) AS gini FROM o",
+    "hot_share": f"WITH {_HOT_LOADS} SELECT round(hot / total, 9) AS hot_share FROM ({_BALANCE})",
+    "load_quantiles": f"WITH {_HOT_LOADS} SELECT quantile_cont(n::DOUBLE, 0) AS least, quantile_cont(n::DOUBLE, 0.5) AS median, quantile_cont(n::DOUBLE, 0.9) AS p90, quantile_cont(n::DOUBLE, 1) AS most FROM loads",
+    "flows_static": f"""WITH {_FLOWS} SELECT 'split' AS phase, from_node, to_node, n AS "rows", bytes FROM flows""",
+    "flows_crossing": f"""WITH {_FLOWS} SELECT CAST(sum(n) AS BIGINT) AS "rows", CAST(sum(bytes) AS BIGINT) AS bytes FROM flows WHERE from_node <> to_node""",
+    "memory_loads": f"WITH {_HOT_LOADS} SELECT node, bytes, CAST(ceil(bytes / 200000.0) AS BIGINT) AS memory_loads FROM loads",
+    "split_overflow": f'WITH {_HOT_LOADS} SELECT node, greatest(0.0, bytes - sum(bytes) OVER () / count(*) OVER ())::DOUBLE AS "over" FROM loads',
+    "hot_receiver": f"WITH {_FLOWS} SELECT CAST(max(b) AS BIGINT) AS bytes FROM (SELECT sum(bytes) AS b FROM flows WHERE from_node <> to_node GROUP BY to_node)",
+    "control_volume": f"WITH {subs()} SELECT count(*) AS reported, CAST({B * N} AS BIGINT) AS broadcast FROM (SELECT DISTINCT bucket, src FROM subs)",
+    "counter_cost": f"SELECT * FROM (VALUES ('per_sender', {B}::BIGINT), ('all_senders', {B * N}::BIGINT), ('switch', {N * 3 * B}::BIGINT)) t(design, counters)",
+    "buffer_sends": f"WITH {_FLOWS} SELECT CAST(sum(ceil(bytes / 4096.0)) AS BIGINT) AS sends FROM flows WHERE from_node <> to_node",
+}
+
+# ---- the cost model ------------------------------------------------------------------------------------------------------------
+
+_D = f"{M.rows * M.tuple_bytes / M.nodes}::DOUBLE"
+_REST = f"(1 - 1 / {M.nodes}::DOUBLE)"
+ALL = ("static", "relocate", "interleave", "local_first", "relocate_gated")
+
+
+def model(methods=ALL, sigmas="SELECT i / 10::DOUBLE AS sigma FROM range(11) t(i)", disks=(4e6,), networks=(4e6,), relations: int = 1, share: str = f"1 / {M.nodes}::DOUBLE", smooth: bool = False) -> str:
+    """The grid with all parts, unrounded."""
+    values = lambda v: ", ".join(f"({x!r}::DOUBLE)" if not isinstance(x, str) else f"('{x}')" for x in v)
+    up = "" if smooth else "ceil"
+    return f"""SELECT method, sigma, disk, network, io, comm, split, tune, jn AS "join", split + tune + jn AS total FROM (SELECT *,
+      greatest(io, cpu, comm) AS split,
+      CASE method WHEN 'static' THEN 0 WHEN 'relocate' THEN greatest(mv / disk, mv / network)
+        WHEN 'relocate_gated' THEN least(greatest(mv / disk, mv / network) + je, jh) - least(je, least(greatest(mv / disk, mv / network) + je, jh))
+        WHEN 'interleave' THEN greatest(4 * d * {_REST} / disk, 4 * d * {_REST} / network) ELSE greatest(2 * (s0 + d) * {_REST} / disk, 2 * (s0 + d) * {_REST} / network) END AS tune,
+      CASE method WHEN 'static' THEN jh WHEN 'relocate_gated' THEN least(je, least(greatest(mv / disk, mv / network) + je, jh)) ELSE je END AS jn
+      FROM (SELECT *, {relations} * (h - d) AS mv, 2 * {up}(d / {M.memory}) * fill AS je, 2 * {up}(h / {M.memory}) * fill AS jh,
+        CASE WHEN method IN ('static', 'relocate', 'relocate_gated') THEN 2 * (d + h) / disk WHEN method = 'interleave' THEN 2 * (s0 + d) / disk ELSE 4 * s0 / disk END AS io,
+        CASE WHEN method IN ('static', 'relocate', 'relocate_gated') THEN (2 * h + 2 * d * (1 - 2 / {M.nodes}::DOUBLE)) / network WHEN method = 'interleave' THEN 2 * (s0 + d) * {_REST} / network ELSE 0 END AS comm,
+        {2 * M.rows / M.nodes * M.path / M.mips}::DOUBLE AS cpu
+        FROM (SELECT *, {_D} AS d, {M.rows * M.tuple_bytes}::DOUBLE / (1 + {M.nodes - 1} * (1 - sigma)) AS h, ({share}) * {M.rows * M.tuple_bytes}::DOUBLE AS s0,
+          greatest({M.memory} / disk, {M.memory / M.tuple_bytes * M.path / M.mips}::DOUBLE) AS fill
+          FROM ({sigmas}), (VALUES {values(methods)}) a(method), (VALUES {values(disks)}) b(disk), (VALUES {values(networks)}) c(network))))"""
+
+
+def rounded(inner: str, parts=("io", "comm", "split", "tune", "join", "total"), keep="method, sigma, disk, network") -> str:
+    return f"SELECT {keep}, " + ", ".join(f'round("{p}", 6) AS "{p}"' for p in parts) + f" FROM ({inner})"
+
+
+POINT8 = "SELECT 0.8::DOUBLE AS sigma"
+FIFTY = "SELECT i / 50::DOUBLE AS sigma FROM range(51) t(i)"
+RATES = (0.25e6, 0.5e6, 1e6, 2e6, 4e6)
+
+
+def crossing(a: str, b: str) -> str:
+    grid = model((a, b), "SELECT i / 1000::DOUBLE AS sigma FROM range(1001) t(i)")
+    return f"""SELECT '{a}' AS a, '{b}' AS b, round(sigma, 3) AS sigma, was, sign FROM (SELECT sigma, sign, lag(sign) OVER (ORDER BY sigma) AS was FROM
+      (SELECT sigma, sign(round(max(CASE WHEN method = '{a}' THEN total END) - max(CASE WHEN method = '{b}' THEN total END), 9))::DOUBLE AS sign FROM ({grid}) GROUP BY sigma)) WHERE was IS NOT NULL AND was <> sign"""
+
+
+ORACLES |= {
+    "model_skew_sweep": rounded(model()),
+    "model_disk_sweep": rounded(model(sigmas=POINT8, disks=RATES)),
+    "model_net_sweep": rounded(model(sigmas=POINT8, networks=RATES)),
+    "model_bounds": f'SELECT method, sigma, disk, network, round(greatest(split, tune, "join"), 6) AS least, round(total, 6) AS most FROM ({model()})',
+    "model_gated": rounded(model(("relocate_gated",), FIFTY), ("total",), "sigma"),
+    "model_two_relation_relocate": rounded(model(("relocate",), FIFTY, relations=2), ("total",), "sigma"),
+    "model_no_ceiling": rounded(model(("static",), FIFTY, smooth=True), ("total",), "sigma"),
+    "model_savings": f"WITH e AS ({model()}) SELECT e.method, sigma, disk, network, round((r.total - e.total) / r.total, 6) AS saving FROM e JOIN (SELECT * FROM e WHERE method = 'static') r USING (sigma, disk, network)",
+    "model_initial_skew": " UNION ALL ".join(f"SELECT method, {s}::DOUBLE AS share, round(total, 6) AS total FROM ({model(('interleave', 'local_first'), POINT8, share=f'{s}::DOUBLE')})" for s in (1 / M.nodes, 0.05, 0.1, 0.2, 0.5)),
+    "model_crossover": " UNION ALL ".join(crossing(a, b) for a, b in (("relocate", "static"), ("local_first", "static"), ("local_first", "relocate"))),
+    "model_cpu_rate": f"SELECT {M.path} * {M.disk} / {M.tuple_bytes}::DOUBLE AS instructions_per_second",
+    "advisor_paper": "SELECT i / 20::DOUBLE AS sigma, CASE WHEN i / 20::DOUBLE < 0.2 THEN 'static' WHEN i / 20::DOUBLE <= 0.6 THEN 'relocate' ELSE 'local_first' END AS choice FROM range(20) t(i)",
+    "shift_rounds": f"SELECT CAST(r AS INT) AS round, CAST(i AS INT) AS from_node, CAST((i + r) % {N} AS INT) AS to_node FROM range({N}) a(r), range({N}) b(i)",
+    "shift_round_check": f"SELECT CAST(r AS INT) AS round, count(*) AS senders, count(DISTINCT (i + r) % {N}) AS receivers FROM range({N}) a(r), range({N}) b(i) GROUP BY r",
+    "split_ports": "SELECT CAST(p AS INT) AS part, CAST(r AS INT) AS round, CAST(4 * p + i AS INT) AS from_node, CAST(4 * p + (i + r) % 4 AS INT) AS to_node FROM range(2) a(p), range(4) b(r), range(4) c(i)",
+}
+
+# ---- workloads -----------------------------------------------------------------------------------------------------------------
+
+
+def skew(label: str, value: str, buckets: int, nodes: int, home: str) -> str:
+    return f"""(WITH {subs(buckets, nodes)}, per AS (SELECT {home} AS node, sum(n) AS n FROM subs GROUP BY 1), loads AS (SELECT j AS node, coalesce(n, 0) AS n FROM range({nodes}) t(j) LEFT JOIN per ON node = j)
+      SELECT {value} AS {label}, CAST(max(n) AS BIGINT) AS hot, round(1 - (sum(n) - max(n))::DOUBLE / (count(*) - 1) / max(n), 6) AS sigma FROM loads)"""
+
+
+def hot_map(sigma: float, buckets: int, nodes: int) -> str:
+    k = int(buckets / (1 + (nodes - 1) * (1 - sigma)) + 0.5)
+    return f"CASE WHEN bucket < {k} THEN 0 ELSE 1 + (bucket - {k}) % {nodes - 1} END"
+
+
+def own_dimension(table: str, key: str, columns: str) -> str:
+    return f"SELECT t.{key}, {columns}, members FROM {table} t JOIN (SELECT {key}, count(*) AS members FROM {table} GROUP BY 1) d USING ({key})"
+
+
+DAY = "SELECT strftime(w, '%Y-%m-%d %H:%M:%S') AS start, CAST((user_id % 64) % 8 AS INT) AS node, count(*) AS \"rows\" FROM ({}) GROUP BY ALL"
+ORACLES |= {
+    "w1_static_sweep": " UNION ALL ".join(skew("target", f"{s}::DOUBLE", 1024, 64, hot_map(s, 1024, 64)) for s in (0.1, 0.45, 0.8, 0.95)),
+    "w4_equal_pair": "SELECT a.o_orderkey, a.o_custkey, b.o_totalprice FROM orders a JOIN orders b USING (o_orderkey)",
+    "w5_after_filter": CANON.format(how="") + " WHERE l_returnflag = 'R'",
+    "w6_overflow_docs": "SELECT doc_id, n_chars, quality, toxic FROM documents JOIN labels USING (doc_id)",
+    "w6_lineitem_part": "SELECT p_partkey, l_orderkey, l_linenumber, p_brand FROM lineitem JOIN part ON l_partkey = p_partkey",
+    "w8_nation": "SELECT c_nationkey AS key, c_custkey, n_name FROM customer JOIN nation ON c_nationkey = n_nationkey",
+    "w8_supplier": "SELECT s_nationkey AS key, s_suppkey, n_name FROM supplier JOIN nation ON s_nationkey = n_nationkey",
+    "w8_region": "SELECT n_regionkey AS key, n_name, r_name FROM nation JOIN region ON n_regionkey = r_regionkey",
+    "w8_brand": own_dimension("part", "p_brand", "p_partkey"),
+    "w9_lang": own_dimension("documents", "lang", "doc_id"),
+    "w9_role": own_dimension("conversations", "role", "conv_id, turn"),
+    "w9_quality": own_dimension("labels", "quality", "doc_id"),
+    "w10_events": "SELECT a.event_type AS first_type, b.event_type AS second_type, count(*) AS pairs FROM events a JOIN events b USING (user_id) GROUP BY ALL",
+    "w11_chain": "SELECT r_name, n_name, round(sum(l_extendedprice), 2) AS revenue, count(*) AS n FROM region JOIN nation ON r_regionkey = n_regionkey JOIN customer ON n_nationkey = c_nationkey JOIN orders ON c_custkey = o_custkey JOIN lineitem ON o_orderkey = l_orderkey GROUP BY ALL",
+    "w12_small": "SELECT s_nationkey AS nk, s_suppkey, n_name FROM supplier JOIN nation ON s_nationkey = n_nationkey",
+    "w13_buckets": " UNION ALL ".join(skew("buckets", f"{p}::INT", p, N, f"(bucket * {N}) // {p}") for p in (8, 32, 128, 512)),
+    "w14_nodes": " UNION ALL ".join(skew("nodes", f"{n}::INT", 1024, n, f"bucket % {n}") for n in (4, 8, 16, 64)),
+    "w15_vectors": "SELECT vec_id, e.label, len(embedding) AS width, members FROM embeddings e JOIN (SELECT label, count(*) AS members FROM embeddings GROUP BY 1) d USING (label)",
+    "w15_pages": "SELECT doc_id, url, length(html) AS n_html, n_chars FROM pages JOIN documents ON page_id = doc_id",
+    "w15_text_key": "SELECT x.doc_id AS a, y.doc_id AS b FROM documents x JOIN documents y ON x.text = y.text AND x.doc_id < y.doc_id",
+    "w15_empty": "SELECT item_id, doc_id FROM benchmark b JOIN documents d ON b.text = d.text",
+    "w15_chats": "SELECT c.conv_id, turn, role, turns, chars FROM conversations c JOIN (SELECT conv_id, count(*) AS turns, CAST(sum(length(text)) AS BIGINT) AS chars FROM conversations GROUP BY 1) d USING (conv_id)",
+    "events_load_tumbling": DAY.format("SELECT user_id, date_trunc('day', ts) AS w FROM events"),
+    "events_load_sliding": DAY.format("SELECT user_id, time_bucket(INTERVAL 12 HOURS, ts) - i * INTERVAL 12 HOURS AS w FROM events, range(2) t(i)"),
+    "events_load_session": """SELECT user_id, count(*) AS sessions, max(n) AS longest FROM (SELECT user_id, s, count(*) AS n FROM (SELECT user_id, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS s FROM
+      (SELECT user_id, ts, event_id, CASE WHEN lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) IS NULL OR ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) > INTERVAL 6 HOURS THEN 1 ELSE 0 END AS new FROM events)) GROUP BY user_id, s) GROUP BY user_id""",
+    "events_rolling": 'SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY "at" RANGE BETWEEN 86400 PRECEDING AND CURRENT ROW) AS "rows" FROM (SELECT event_id, user_id, CAST(floor(epoch(ts)) AS BIGINT) AS "at" FROM events)',
+    "events_json_key": "SELECT k, event_id, k * 2 AS twice FROM (SELECT CAST(props->>'$.k' AS BIGINT) AS k, event_id FROM events) WHERE k < 50",
+}
