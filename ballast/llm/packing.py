@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import ident, stored
-from .tokens import tokenized
+from .tokens import default_vocabulary, encoded, with_text
 
 #: Rows of the table of rank offsets up to which it is broadcast; beyond, it is joined by shuffle.
 BROADCAST_ROWS = 250_000
@@ -150,17 +150,18 @@ def cut(docs: DataFrame, capacity: int, end_id: int, keep: list[str], vocabulary
     within one table that has been written; a task that runs again writes all its rows anew."""
     import pyarrow as pa
 
-    df = tokenized(docs, end_id, vocabulary, keep)
-    kind = df.selectExpr("row", "0 as piece", "0L as start", "0L as length", "ids", "0 as part", "0L as number").schema
+    path, df = vocabulary or default_vocabulary(), with_text(docs, keep)
+    names = ["row", "piece", "start", "length", "ids", "part", "number"]
+    kind = df.selectExpr("row", "0 as piece", "0L as start", "0L as length", "cast('' as binary) as ids", "0 as part", "0L as number").schema
 
     def run(batches):
         from pyspark import TaskContext
 
         part, seen = TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
-        for b in batches:
+        for b, texts, dtype in encoded(batches, 1, end_id, path):
             out: list[list] = [[], [], [], [], [], []]
-            for i, ids in enumerate(b.column(1)):
-                ids = ids.as_py()
+            for i, raw in enumerate(texts):
+                ids = np.frombuffer(raw, dtype).astype("<u4").tobytes()
                 n, at, piece = len(ids) // 4, 0, 0
                 end = n % capacity or min(n, capacity)
                 while at < n:
@@ -171,7 +172,7 @@ def cut(docs: DataFrame, capacity: int, end_id: int, keep: list[str], vocabulary
                     at, end, piece = end, end + capacity, piece + 1
             rows = b.column(0).take(pa.array(out[0], pa.int64()))
             cols = [pa.array(out[1], pa.int32()), pa.array(out[2], pa.int64()), pa.array(out[3], pa.int64()), pa.array(out[4], pa.binary()), pa.array([part] * len(rows), pa.int32()), pa.array(out[5], pa.int64())]
-            yield pa.RecordBatch.from_arrays([rows, *cols], names=["row", "piece", "start", "length", "ids", "part", "number"])
+            yield pa.RecordBatch.from_arrays([rows, *cols], names=names)
 
     return df.mapInArrow(run, kind)
 

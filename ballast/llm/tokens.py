@@ -26,15 +26,16 @@ def default_vocabulary() -> str:
 
 
 class Encoder:
-    """Encodes texts to little-endian unsigned 32-bit ids. Two generations of cached pieces bound its memory."""
+    """Encodes texts to little-endian unsigned ids, of 16 bits where the vocabulary allows it. Two generations of cached pieces bound its memory."""
 
-    def __init__(self, path: str, entries: int = 600_000):
+    def __init__(self, path: str, entries: int = 350_000):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
         self.model.encode_special_tokens = True  # names of special tokens in a text are ordinary text
         self.entries, self.young, self.old = entries, {}, {}
         # bytes of each id: a byte-level vocabulary writes each byte as one character
+        self.kind = np.dtype("<u2" if self.model.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4")
         self.widths = np.zeros(self.model.get_vocab_size(with_added_tokens=True), dtype=np.int64)
         for token, i in self.model.get_vocab(with_added_tokens=True).items():
             self.widths[i] = len(token)
@@ -46,32 +47,27 @@ class Encoder:
         return _ENCODERS[path]
 
     def _run(self, texts: list[str]) -> list[bytes]:
-        return [np.asarray(e.ids, dtype="<u4").tobytes() for e in self.model.encode_batch_fast(texts, add_special_tokens=False)]
+        return [np.asarray(e.ids, dtype=self.kind).tobytes() for e in self.model.encode_batch_fast(texts, add_special_tokens=False)]
 
     def _learn(self, pieces: set[str]) -> None:
         """Makes sure that young has the ids of every piece, preceded by a space."""
         if len(self.young) > self.entries:
             self.old, self.young = self.young, {}
         young, old = self.young, self.old
-        new = []
-        for p in pieces - young.keys():
-            if p in old:
-                young[p] = old[p]
-            else:
-                new.append(p)
-        for at in range(0, len(new), 4096):
-            young.update(zip(part := new[at : at + 4096], self._spaced(part)))
+        missing = pieces - young.keys()
+        again = missing & old.keys()
+        young.update({p: old[p] for p in again})
+        new = list(missing - again)
+        for at in range(0, len(new), 8192):
+            young.update(zip(part := new[at : at + 8192], self._spaced(part)))
 
     def _spaced(self, pieces: list[str]) -> list[bytes]:
         """One run over all pieces, each after a space; ids are dealt to the pieces by the bytes that they stand for."""
-        ids = np.asarray(self.model.encode(" " + " ".join(pieces), add_special_tokens=False).ids, dtype="<u4")
-        ends = np.cumsum([1 + len(p.encode()) for p in pieces])
-        cuts = np.searchsorted(np.cumsum(self.widths[ids]), ends, "right")
-        raw, at, out = ids.tobytes(), 0, []
-        for c in (4 * cuts).tolist():
-            out.append(raw[at:c])
-            at = c
-        return out
+        ids = np.asarray(self.model.encode_batch_fast([" " + " ".join(pieces)], add_special_tokens=False)[0].ids, dtype=self.kind)
+        ends = np.cumsum(np.fromiter(map(len, map(str.encode, pieces)), np.int64, len(pieces)) + 1)
+        cuts = (np.searchsorted(np.cumsum(self.widths[ids]), ends, "right") * self.kind.itemsize).tolist()
+        raw = ids.tobytes()
+        return [raw[a:b] for a, b in zip([0, *cuts], cuts)]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         out, batch, size = [], [], 0
@@ -91,26 +87,32 @@ class Encoder:
         return [first[h] + b"".join(map(of, b)) for h, b in zip(heads, batch)]
 
 
+def encoded(batches, column: int, end_id: int, path: str):
+    """For parts of Arrow batches: the part, and the ids of each row's text with the end id, as numpy arrays of Encoder.kind."""
+    encoder = Encoder.shared(path)
+    tail = np.asarray([end_id], dtype=encoder.kind).tobytes()
+    for b in batches:
+        for at in range(0, b.num_rows, 512):
+            part = b.slice(at, 512)
+            yield part, [x + tail for x in encoder.encode(part.column(column).to_pylist())], encoder.kind
+
+
+def with_text(docs: DataFrame, keep: list[str] | None) -> DataFrame:
+    """The columns to keep (all by default) in struct `row`, and the text, empty for null."""
+    row = F.struct(*[F.col(ident(c)) for c in (docs.columns if keep is None else keep)]).alias("row")
+    return docs.select(row, F.coalesce("text", F.lit("")).alias("t"))
+
+
 def tokenized(docs: DataFrame, end_id: int, vocabulary: str | None = None, keep: list[str] | None = None) -> DataFrame:
-    """The columns to keep (all by default) in struct `row`, and ids: the whole text's ids (null text: none) and the end id,
-    as little-endian unsigned 32-bit integers."""
+    """The columns to keep in struct `row`, n_tokens, and ids: the whole text's ids (null text: none) and the end id, little-endian."""
     import pyarrow as pa
 
-    path, tail = vocabulary or default_vocabulary(), np.asarray([end_id], dtype="<u4").tobytes()
-    row = F.struct(*[F.col(ident(c)) for c in (docs.columns if keep is None else keep)]).alias("row")
-    df = docs.select(row, F.coalesce("text", F.lit("")).alias("t"))
-    kind = df.select("row", F.lit(b"").alias("ids")).schema
+    path, df = vocabulary or default_vocabulary(), with_text(docs, keep)
+    kind = df.select("row", F.lit(0).cast("long").alias("n_tokens"), F.lit(b"").alias("ids")).schema
 
     def run(batches):
-        encoder = Encoder.shared(path)
-        for b in batches:
-            for at in range(0, b.num_rows, 512):
-                part = b.slice(at, 512)
-                ids = [x + tail for x in encoder.encode(part.column(1).to_pylist())]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(ids, pa.binary())], names=["row", "ids"])
+        for part, ids, dtype in encoded(batches, 1, end_id, path):
+            n = [len(x) // dtype.itemsize for x in ids]
+            yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.binary())], names=["row", "n_tokens", "ids"])
 
     return df.mapInArrow(run, kind)
-
-
-def vocabulary_of(spark: SparkSession, key: str = "spark.ballast.vocabulary") -> str:
-    return spark.conf.get(key, None) or default_vocabulary()
