@@ -73,6 +73,12 @@ def blocks(stream):
         yield [None if x else int(d) for d, x in zip(ids, nulls)], lengths, ranks
 
 
+def _numbers(raw: list[bytes], lengths: list[int]) -> np.ndarray:
+    """Ids of some documents, whatever width they are kept in."""
+    joined, n = b"".join(raw), sum(lengths)
+    return np.frombuffer(joined, f"<u{len(joined) // n}" if n else "<u4")
+
+
 def _store(uri: str):
     from pyarrow import fs
 
@@ -85,21 +91,21 @@ def write(docs: DataFrame, folder: str | None = None, end_id: int = 0, vocabular
 
     spark = docs.sparkSession
     folder = folder or f"{work_dir(spark)}/tokens-{uuid.uuid4().hex}"
-    raw = tokenized(docs.select("doc_id", "text"), end_id, vocabulary, ["doc_id"]).select(F.col("row.doc_id").cast("long").alias("doc_id"), "ids")
+    raw = tokenized(docs.select("doc_id", "text"), end_id, vocabulary, ["doc_id"]).select(F.col("row.doc_id").cast("long").alias("doc_id"), "n_tokens", "ids")
+    # ids stay as narrow as the vocabulary allows until they are ranked
     ids = stored(raw, "ids", compression="zstd")
 
     def count(batches):
         total = np.zeros(0, dtype=np.int64)
         for b in batches:
             for at in range(0, b.num_rows, 256):
-                joined = b"".join(b.column(0).slice(at, 256).to_pylist())
-                n = np.bincount(np.frombuffer(joined, "<u4"), minlength=len(total))
+                n = np.bincount(_numbers(b.column(1).slice(at, 256).to_pylist(), b.column(0).slice(at, 256).to_pylist()), minlength=len(total))
                 n[: len(total)] += total
                 total = n
         seen = np.flatnonzero(total)
         yield pa.RecordBatch.from_arrays([pa.array(seen, pa.int64()), pa.array(total[seen], pa.int64())], names=["id", "n"])
 
-    counts = ids.select("ids").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
+    counts = ids.select("n_tokens", "ids").mapInArrow(count, "id long, n long").groupBy("id").agg(F.sum("n").alias("n"))
     listed = sorted(counts.collect(), key=lambda r: (-r["n"], r["id"]))  # at most one row an id of the vocabulary
     order = np.array([r["id"] for r in listed], dtype="<u4")
     rank = np.zeros(int(order.max()) + 1 if len(order) else 1, dtype=np.uint32)
@@ -124,16 +130,16 @@ def write(docs: DataFrame, folder: str | None = None, end_id: int = 0, vocabular
             if stream is None:
                 fs_top = _store(folder)
                 stream = fs_top[0].open_output_stream(f"{fs_top[1]}/{name}")
-            joined = np.frombuffer(b"".join(x for _, x in held), "<u4")
-            stream.write(block([d for d, _ in held], [len(x) // 4 for _, x in held], rank[joined]))
+            joined = _numbers([x for _, _, x in held], [n for _, n, _ in held])
+            stream.write(block([d for d, _, _ in held], [n for _, n, _ in held], rank[joined]))
             docs_n, ids_n, held, size = docs_n + len(held), ids_n + len(joined), [], 0
 
         for b in batches:
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
-                for pair in zip(part.column(0).to_pylist(), part.column(1).to_pylist()):
-                    held.append(pair)
-                    size += len(pair[1]) // 4
+                for one in zip(*[c.to_pylist() for c in part.columns]):
+                    held.append(one)
+                    size += one[1]
                     if size >= BLOCK_IDS:
                         flush()
         flush()
