@@ -28,7 +28,7 @@ def default_vocabulary() -> str:
 class Encoder:
     """Encodes texts to little-endian unsigned ids, of 16 bits where the vocabulary allows it. Two generations of cached pieces bound its memory."""
 
-    def __init__(self, path: str, entries: int = 350_000):
+    def __init__(self, path: str, entries: int = 600_000):
         from tokenizers import Tokenizer
 
         self.model = Tokenizer.from_file(path)
@@ -54,10 +54,10 @@ class Encoder:
         if len(self.young) > self.entries:
             self.old, self.young = self.young, {}
         young, old = self.young, self.old
-        missing = pieces - young.keys()
-        again = missing & old.keys()
-        young.update({p: old[p] for p in again})
-        new = list(missing - again)
+        # difference() of a set and a dict looks up the set's members; with a view of keys it would walk through all of the cache
+        missing = pieces.difference(young)
+        young.update({p: old[p] for p in missing if p in old})
+        new = list(missing.difference(young))
         for at in range(0, len(new), 8192):
             young.update(zip(part := new[at : at + 8192], self._spaced(part)))
 
