@@ -102,7 +102,8 @@ class Tagged:
         out: dict[int, dict[int, float]] = {}
         for r in self.rows():
             mine = out.setdefault(r["bucket"], {})
-            mine[r["src"]] = mine.get(r["src"], 0.0) + r[self.p.weight]
+            node = r["src"] % self.p.nodes
+            mine[node] = mine.get(node, 0.0) + r[self.p.weight]
         return out
 
     def bytes_of(self) -> dict[int, float]:
@@ -151,7 +152,9 @@ def interleave(sides: Sides, p: Params, assign_rule: str = "largest_first", size
     rule = {"largest_first": assign.largest_first, "sorted_deal": assign.sorted_deal, "snake": lambda s, n: assign.sorted_deal(s, n, True)}[assign_rule]
     if combine_first:
         scale = p.tuple_bytes if p.weight == "rows" else 1
-        units = combine.first_fit_decreasing({b: s * scale for b, s in guess.items()}, max(p.memory, 1))
+        # a unit must fit memory, and be small against a node's share, or whole units could not be dealt evenly
+        cap = min(p.memory, sum(guess.values()) * scale / p.nodes / 4)
+        units = combine.first_fit_decreasing({b: s * scale for b, s in guess.items()}, max(cap, 1))
         whole = {u: sum(guess[b] for b in unit) for u, unit in enumerate(units)}
         placed = rule(whole, p.nodes)
         dest = {b: placed[u] for u, unit in enumerate(units) for b in unit}
