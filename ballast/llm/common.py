@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
@@ -33,19 +35,43 @@ def packed(df: DataFrame, **columns: Column) -> DataFrame:
     return df.select(row, *[c.alias(n) for n, c in columns.items()])
 
 
+_OWN: dict[str, str] = {}
+_MADE: list[str] = []
+
+
 def work_dir(spark: SparkSession) -> str:
     """The folder that driver and executors share; one of our own only where the session names none (local tests)."""
-    folder = spark.conf.get("spark.checkpoint.dir", None)
+    folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
-        folder = spark.sparkContext.getCheckpointDir() or "file://" + tempfile.mkdtemp(prefix="ballast-")
-        spark.conf.set("spark.checkpoint.dir", folder)
+        app = spark.sparkContext.applicationId
+        if app not in _OWN:
+            _OWN[app] = "file://" + tempfile.mkdtemp(prefix="ballast-")
+            # a run of tests leaves nothing behind
+            atexit.register(shutil.rmtree, _OWN[app].removeprefix("file://"), ignore_errors=True)
+        folder = _OWN[app]
     return folder.rstrip("/")
 
 
+def made(path: str) -> str:
+    """Notes a folder that release() may delete."""
+    _MADE.append(path)
+    return path
+
+
+def release(spark: SparkSession) -> int:
+    """Deletes the intermediate tables that this process has stored, once no frame that reads them is needed. Returns how many."""
+    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
+    gone = 0
+    while _MADE:
+        path = jvm.org.apache.hadoop.fs.Path(_MADE.pop())
+        gone += bool(path.getFileSystem(conf).delete(path, True))
+    return gone
+
+
 def stored(df: DataFrame, label: str, compression: str = "snappy") -> DataFrame:
     """df written as a Parquet table in the shared folder and read again: lineage ends there, and losing an executor loses nothing."""
     spark = df.sparkSession
-    path = f"{work_dir(spark)}/{label}-{uuid.uuid4().hex}"
+    path = made(f"{work_dir(spark)}/{label}-{uuid.uuid4().hex}")
     df.write.option("compression", compression).parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

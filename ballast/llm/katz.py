@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored, work_dir
+from .common import made, stored, work_dir
 from .token_files import _store, decode_ranks, encode_ranks
 from .wordhash import mix, word_hashes
 
@@ -206,7 +206,7 @@ class Tables:
 
         asked = self.corpus.mapInArrow(split, kinds)
         told = asked.groupBy("bucket").applyInArrow(reduce, "chunk long, bucket int, told array<binary>, fact long, n double")
-        self.paths[name] = path = f"{work_dir(self.spark)}/lm-{name}-{uuid.uuid4().hex}"
+        self.paths[name] = path = made(f"{work_dir(self.spark)}/lm-{name}-{uuid.uuid4().hex}")
         parts = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
         told.repartition(parts, "chunk").write.partitionBy("chunk").option("compression", "zstd").parquet(path)
         facts = self.spark.read.schema("fact long, n double, chunk long").parquet(path).filter("chunk = -1")

@@ -131,7 +131,6 @@ def test_local_search_empties_bins():
         first = packing.best_fit(counts, 100)
         after = packing.improve(Counter(first), 100)
         assert sum(after.values()) <= sum(first.values())
-        assert sum((Counter({x: n for x in ()}) for n in ()), Counter()) == Counter()
         total = Counter()
         for p, n in after.items():
             assert sum(p) <= 100

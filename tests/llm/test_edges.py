@@ -149,3 +149,10 @@ def test_html(spark):
     got = {r["page_id"]: r["text"] for r in html_text.extracted(df).select("row.page_id", "text").collect()}
     assert got == {1: want, 2: "", 3: "", 4: "open", 5: "deep"}
     assert html_text.extracted(df.filter("false")).count() == 0
+
+
+def test_release(spark):
+    from ballast.llm import common
+
+    df = common.stored(spark.range(5), "probe")
+    assert df.count() == 5 and common.release(spark) >= 1 and common.release(spark) == 0
