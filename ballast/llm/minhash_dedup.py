@@ -5,7 +5,8 @@ Documents of equal sets fold into the smallest doc_id first. One permutation spl
 bins and keeps the least of each; an empty bin copies a full one that a fixed random sequence of bins leads it to.
 Bands of bins make buckets; each member of a bucket is a candidate with the smallest id in it, so a bucket of n
 gives n - 1 pairs. Candidates are confirmed on the full sets. Where a bucket still holds several components, further rounds take other
-members as its centre, until a round finds nothing new.
+members as its centre; after these, all pairs of members of different components are compared, in small buckets as pairs, in others
+in blocks of members. So the components are those of a full comparison within every bucket, whatever the rounds found.
 
 With the default 32 bands of 4, a pair at similarity 0.8 shares no bucket once in 20 million.
 
@@ -23,6 +24,7 @@ from pyspark.sql import functions as F
 
 from .common import stored
 from .components import components
+from .embedding_dedup import star
 from .wordhash import mix, word_hashes
 
 BROADCAST_IDS = 1_000_000
@@ -30,13 +32,17 @@ BROADCAST_IDS = 1_000_000
 
 @dataclass(frozen=True)
 class Near:
-    """shingle: words of one. percent: least similarity. bands, rows: of the signature. rounds: of candidate search at most."""
+    """shingle: words of one. percent: least similarity. bands, rows: of the signature. rounds: of stars at most, before what they leave is
+    compared in full. small: members of a bucket up to which that is done by pairs. block, load: members and shingles of a block on average."""
 
     shingle: int = 5
     percent: int = 80
     bands: int = 32
     rows: int = 4
     rounds: int = 4
+    small: int = 16
+    block: int = 1_024
+    load: int = 1_000_000
 
 
 def shingle_sets(texts, shingle: int):
@@ -149,6 +155,96 @@ def confirmed(docs: DataFrame, pairs: DataFrame, how: Near) -> DataFrame:
     return counted.filter(100 * F.col("s") >= how.percent * (F.col("t") - F.col("s"))).select("a", "b")
 
 
+def common(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """How many hashes each set of the left shares with each of the right."""
+    words, at = np.unique(np.concatenate([*left, *right]), return_inverse=True)
+    n, m, cut = len(left), len(right), sum(map(len, left))
+    row, col = np.repeat(np.arange(n), list(map(len, left))), np.repeat(np.arange(m), list(map(len, right)))
+    a, b = at[:cut], at[cut:]
+    fa, fb = np.bincount(a, minlength=len(words)), np.bincount(b, minlength=len(words))
+    out = np.zeros((n, m), np.float32)
+    # hashes in many sets: products of dense matrices
+    often = np.flatnonzero(fa * fb * 64 > n * m)
+    for i in range(0, len(often), 2048):
+        place = np.full(len(words), -1)
+        place[often[i : i + 2048]] = np.arange(len(often[i : i + 2048]))
+        x, y = np.zeros((n, 2048), np.float32), np.zeros((m, 2048), np.float32)
+        x[row[place[a] >= 0], place[a][place[a] >= 0]] = 1
+        y[col[place[b] >= 0], place[b][place[b] >= 0]] = 1
+        out += x @ y.T
+    # the others: each set on the left that has one meets those on the right
+    rare = fa * fb > 0
+    rare[often] = False
+    order = np.argsort(b, kind="stable")
+    col, start = col[order], np.cumsum(fb) - fb
+    mine = np.flatnonzero(rare[a])
+    meet = np.cumsum(fb[a[mine]])
+    flat = out.reshape(-1)
+    lo = 0
+    while lo < len(mine):
+        hi = max(lo + 1, int(np.searchsorted(meet, (meet[lo - 1] if lo else 0) + 4_000_000, "right")))
+        k, times = mine[lo:hi], fb[a[mine[lo:hi]]]
+        step = np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
+        flat += np.bincount(np.repeat(row[k], times) * m + col[np.repeat(start[a[k]], times) + step], minlength=n * m)
+        lo = hi
+    return out
+
+
+def unresolved(docs: DataFrame, crowded: DataFrame, comp: DataFrame, tried: DataFrame, how: Near) -> DataFrame:
+    """Links (a, b) between components, of all pairs of members of a bucket, which keep the components of all such links."""
+    import pyarrow as pa
+
+    rows = crowded.join(comp, "id", "left").select("key", "id", "size", F.coalesce("component_id", "id").alias("comp"))
+    parts = rows.groupBy("key", "comp").agg(F.count("*").alias("n"), F.sum("size").alias("w"), F.sum(F.xxhash64("id").cast("decimal(38,0)")).alias("s1"), F.sum(F.xxhash64("id", F.lit(1)).cast("decimal(38,0)")).alias("s2"))
+    wide = parts.groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "w", "comp")).alias("core"), F.sum("n").alias("n"), F.sum("w").alias("w"), F.sum("s1").alias("s1"), F.sum("s2").alias("s2")).filter("comps > 1")
+    # buckets of the same members are one
+    wide = wide.groupBy("n", "w", "s1", "s2").agg(F.min_by(F.struct("key", "core"), "key").alias("one")).select("one.key", "one.core", "n", "w")
+    open_ = stored(rows.join(wide, "key"), "open")
+    less = open_.filter(F.col("n") <= how.small).select("key", "id", "size", "comp")
+    other = less.select("key", *[F.col(c).alias(f"{c}_2") for c in ("id", "size", "comp")])
+    bound = 100 * F.least("size", "size_2") >= how.percent * F.greatest("size", "size_2")
+    pairs = less.join(other, "key").filter((F.col("id") < F.col("id_2")) & (F.col("comp") != F.col("comp_2")) & bound).select(F.col("id").alias("a"), F.col("id_2").alias("b")).distinct()
+    found = confirmed(docs, stored(pairs.join(tried, ["a", "b"], "left_anti"), "candidates"), how)
+
+    # others: the members of a bucket's largest component meet the rest, and the rest meet one another, in blocks
+    big = open_.filter(F.col("n") > how.small).withColumn("cored", F.col("comp") == F.col("core.comp"))
+    blocks = lambda n, w: F.greatest(F.lit(1), F.ceil(n / F.lit(how.block)), F.ceil(w / F.lit(how.load))).cast("int")
+    rest_sizes = big.filter("not cored").groupBy("key").agg(F.min("size").alias("lo"), F.max("size").alias("hi"))
+    big = big.join(rest_sizes, "key")
+    big = big.filter(~F.col("cored") | ((100 * F.col("size") >= how.percent * F.col("lo")) & (100 * F.col("hi") >= how.percent * F.col("size"))))
+    bc, bn = blocks(F.col("core.n"), F.col("core.w")), blocks(F.col("n") - F.col("core.n"), F.col("w") - F.col("core.w"))
+    big = big.select("key", "id", "comp", "cored", bc.alias("bc"), bn.alias("bn"))
+    big = big.withColumn("mine", F.pmod(F.xxhash64("id", F.lit(2)), F.when(F.col("cored"), F.col("bc")).otherwise(F.col("bn"))).cast("int"))
+    mine, rest = F.col("mine"), big.filter("not cored")
+    each = lambda c: F.explode(F.sequence(F.lit(0), F.col(c) - 1)).alias("x")
+    side = F.when(F.col("x") == mine, 2).when(F.col("x") > mine, 0).otherwise(1)
+    tiles = (
+        rest.select("key", "id", "comp", "mine", each("bn")).select("key", "id", "comp", F.lit(False).alias("cored"), F.least("x", mine).alias("i"), F.greatest("x", mine).alias("j"), side.alias("side"))
+        .unionAll(rest.select("key", "id", "comp", "mine", each("bc")).select("key", "id", "comp", F.lit(True), "x", "mine", F.lit(1)))
+        .unionAll(big.filter("cored").select("key", "id", "comp", "mine", each("bn")).select("key", "id", "comp", F.lit(True), "mine", "x", F.lit(0)))
+    )
+    sets = stored(sets_of(docs, stored(big.select("id").distinct(), "ends"), how.shingle).dropDuplicates(["id"]), "sets")
+
+    def compare(table):
+        ids, comps, sides = (np.array(table.column(c).to_pylist(), dtype=np.int64) for c in ("id", "comp", "side"))
+        left, right = np.flatnonzero(sides != 1), np.flatnonzero(sides != 0)
+        pairs = []
+        if len(left) and len(right):
+            held = [x.values.to_numpy() for x in table.column("set")]
+            sizes = np.array([len(x) for x in held])
+            for at in range(0, len(left), how.block):
+                for to in range(0, len(right), how.block):
+                    a, b = left[at : at + how.block], right[to : to + how.block]
+                    s = common([held[k] for k in a], [held[k] for k in b]).astype(np.int64)
+                    hit = (100 * s >= how.percent * (sizes[a][:, None] + sizes[b][None, :] - s)) & (comps[a][:, None] != comps[b][None, :])
+                    pairs += star(hit, ids[a], ids[b])
+        x, y = zip(*pairs) if pairs else ((), ())
+        return pa.table([pa.array(x, pa.int64()), pa.array(y, pa.int64())], names=["a", "b"])
+
+    more = tiles.join(sets, "id").groupBy("key", "cored", "i", "j").applyInArrow(compare, "a long, b long")
+    return stored(found.unionAll(more), "confirmed")
+
+
 def deduplicated(docs: DataFrame, how: Near = Near()) -> DataFrame:
     """docs (doc_id, text) -> a row per row: doc_id, n_shingles, component_id, kept."""
     marks = stored(signed(docs, how), "signatures")
@@ -182,6 +278,10 @@ def deduplicated(docs: DataFrame, how: Near = Near()) -> DataFrame:
         comp = stored(components(links), "components")
         if turn and not new.limit(1).count():
             break
+    if links is not None:
+        more = unresolved(docs, crowded, comp, tried, how)
+        if more.limit(1).count():
+            comp = stored(components(links.unionAll(more)), "components")
     copied = groups.filter("first <> last").select("n", "f1", "f2", "first")
     out = marks.join(copied, ["n", "f1", "f2"], "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("first", "doc_id").alias("id"))
     if comp is not None:

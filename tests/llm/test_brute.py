@@ -81,6 +81,38 @@ def test_chains_and_hot_buckets(spark):
     assert got == want and set(want.values()) == {0, 100}
 
 
+def test_template_family_hides_pairs(spark):
+    """Form letters that differ in most slots, and a few true pairs among them that share no bucket's centre."""
+    from ballast.llm import minhash_dedup
+
+    rng, fixed = np.random.default_rng(3), " ".join(f"f{i}" for i in range(200))
+    slots = rng.integers(0, 6, (4000, 20))
+    near = slots[7::100].copy()
+    for v in near:
+        v[rng.permutation(20)[:4]] += 6
+    rows = [(k, " ".join([fixed, *[f"a{i} s{i}v{x} b{i}" for i, x in enumerate(v)]])) for k, v in enumerate([*slots, *near])]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in minhash_dedup.deduplicated(docs, minhash_dedup.Near(shingle=3, percent=85)).collect()}
+    # a pair that is similar enough agrees in more than 10 slots
+    v = np.concatenate([slots, near])
+    agree = sum((c[:, None] == c[None, :]).astype(np.int8) for c in v.T)
+    want = {i: i for i, _ in rows}
+    for i, j in np.argwhere(np.triu(agree > 10, 1)).tolist():
+        a, b = shingles(rows[i][1], 3), shingles(rows[j][1], 3)
+        if 100 * len(a & b) >= 85 * len(a | b):
+            low, high = sorted((want[i], want[j]))
+            want = {k: low if c == high else c for k, c in want.items()}
+    assert got == want and all(want[4000 + k] != 4000 + k for k in range(40))
+
+
+def test_common_counts():
+    from ballast.llm.minhash_dedup import common
+
+    rng = np.random.default_rng(5)
+    sets = [np.unique(np.concatenate([rng.integers(0, 50, 30), rng.integers(100, 9000, 60)])) for _ in range(300)]
+    assert common(sets[:100], sets[100:]).tolist() == [[len(np.intersect1d(a, b)) for b in sets[100:]] for a in sets[:100]]
+
+
 def test_signature_estimates_similarity():
     rng = np.random.default_rng(1)
     pool = rng.integers(0, 1 << 63, 3000, dtype=np.uint64)
