@@ -4,9 +4,9 @@ Exact copies fold into one vector with a count first. Cells are the nearest of k
 sample; k grows with the number of vectors, so a cell's size does not. A vector is compared as owner in its own cell and
 sent as a visitor to other cells that can hold a vector within the angle: an owner of cell c lies on c's side
 of the bisector between c and the visitor's own centroid, so a visitor farther from it than the chord of the angle has no
-partner there. Of the cells that this leaves, a vector visits the `visits` nearest. With visits=None it visits them all and no
-link can be lost, whatever the centroids, at a cost that grows with the square of the input where vectors have no structure;
-a bounded number finds a pair unless its difference points almost straight along the line between two centroids.
+partner there. A vector visits all cells that this leaves (visits=None, the default), so no link can be lost, whatever the centroids,
+and each is counted at both ends, at a cost that grows with the square of the input where vectors have no structure.
+A bounded number of visits is for callers who accept that links are lost.
 
 Two owners both within half the angle of their centroid link for certain (the triangle inequality), so the core of a cell is
 counted, not compared; a large group of near copies costs no pairs. The others of a cell are compared in blocks, by (cell, block of
@@ -39,7 +39,7 @@ class Cells:
     most: int = 4_096
     block: int = 4_096
     rounds: int = 8
-    visits: int | None = 8
+    visits: int | None = None
 
 
 def centroids(x: np.ndarray, k: int, rounds: int, seed: int = 11) -> np.ndarray:

@@ -215,6 +215,18 @@ def test_embeddings(spark, sf):
         assert got == {int(names[i]): (int(hit[i].sum()), int(names[mark[i]])) for i in range(len(names))}
 
 
+def test_embeddings_without_structure(spark):
+    """By default no link across cells is lost, and each counts at both ends."""
+    from ballast.llm import embedding_dedup
+
+    x = np.random.default_rng(4).normal(size=(8000, 8)).astype(np.float32)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
+    u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1)[:, None]
+    want = (u @ u.T >= 0.9).sum(axis=1) - 1
+    got = {r["vec_id"]: r["n_links"] for r in embedding_dedup.deduplicated(df).collect()}
+    assert [got[i] for i in range(len(x))] == want.tolist()
+
+
 def test_katz_query(spark, sf, texts):
     docs = {i: [*WORD.findall(t.translate(LOWER)), None] for i, t in texts.items()}
     train = [i for i in docs if zlib.crc32(str(i).encode()) % 5 != 1]
