@@ -4,8 +4,8 @@ The standard library's parser is fed a page in pieces and its events make lines:
 line keeps its characters of text, its tags and the element that encloses it. Elements that by name, role or class are never
 main text (navigation, headers, footers, sidebars, forms, scripts, adverts, notices, comments) are marked
 as they open. Each line's ratio is text by tags; ratios are smoothed by a Gaussian over lines and two clusters
-are split at the threshold that 2-means finds. The content region is the innermost container (article, main, or a
-block) that holds nearly all the text of the upper cluster; its unmarked lines, short ones too, are the result in page order.
+are split at the threshold that 2-means finds. The content region is the outermost articles and mains of the page together where they
+hold all lines of the upper cluster, and else the page; its unmarked lines, short ones too, are the result in page order.
 
 Defined results: null and empty HTML give empty text; a page without any upper line gives its unmarked lines; repeated
 rows each get their own; markup that never closes is closed at the end.
@@ -134,8 +134,8 @@ def threshold(values: np.ndarray) -> float:
     return (low + high) / 2
 
 
-def main_text(html: str | None, sigma: float = 1.0, share: float = 0.9) -> str:
-    """Text of the content region. share: of the upper cluster's text that the region's container must hold."""
+def main_text(html: str | None, sigma: float = 1.0) -> str:
+    """Text of the content region."""
     parser = Lines()
     for at in range(0, len(html or ""), PIECE):
         parser.feed(html[at : at + PIECE])
@@ -147,27 +147,16 @@ def main_text(html: str | None, sigma: float = 1.0, share: float = 0.9) -> str:
     ratios = np.array([len(text) / max(1, tags) for text, tags, _, _ in lines], dtype=np.float64)
     smooth = smoothed(ratios, sigma)
     upper = smooth > threshold(smooth) if smooth.max() > smooth.min() else np.ones(len(lines), dtype=bool)
-    weight: dict[int, int] = {}
-    for (text, _, block, _), up in zip(lines, upper):
-        if up:
-            n = block
-            while True:
-                weight[n] = weight.get(n, 0) + len(text)
-                if n == 0:
-                    break
-                n = parser.parent[n]
-    need = share * weight.get(0, 0)
-    inside = [n for n in weight if weight[n] >= need and (n == 0 or parser.kind[n] in CONTAINER)]
-    articles = [n for n in inside if parser.kind[n] in ("article", "main")]
-    # elements are numbered as they open, so the largest number is the innermost
-    region = max(articles or inside)
-
-    def within(n: int) -> bool:
-        while n > region:
+    # the outermost articles or mains, which are the region if they hold every line of the upper cluster
+    roots: list[int] = []
+    for _, _, block, _ in lines:
+        root, n = 0, block
+        while n:
+            root = n if parser.kind[n] in ("article", "main") else root
             n = parser.parent[n]
-        return n == region
-
-    return "\n".join(text for text, _, block, _ in lines if text and within(block))
+        roots.append(root)
+    declared = all(root for (text, *_), root, up in zip(lines, roots, upper) if text and up)
+    return "\n".join(text for (text, *_), root in zip(lines, roots) if text and (root or not declared))
 
 
 def extracted(pages: DataFrame, keep: list[str] | None = None) -> DataFrame:

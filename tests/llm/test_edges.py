@@ -151,6 +151,18 @@ def test_html(spark):
     assert html_text.extracted(df.filter("false")).count() == 0
 
 
+def test_html_keeps_all_of_the_region():
+    long = "".join(f"<p>{'a long paragraph of the body ' * 8}{k}</p>" for k in range(12))
+    lines = [f"{'a long paragraph of the body ' * 8}{k}" for k in range(12)]
+    nav = "<nav><a href=/a>menu</a></nav>"
+    plain = f"<body>{nav}<div class=content><h1>Title</h1><div class=body>{long}</div><div><p>Short.</p><ul><li>item</li></ul></div></div></body>"
+    assert html_text.main_text(plain).split("\n") == ["Title", *lines, "Short.", "item"]
+    nested = f"<body>{nav}<main><h1>Title</h1><article>{long}</article><p>Short.</p></main></body>"
+    assert html_text.main_text(nested).split("\n") == ["Title", *lines, "Short."]
+    several = f"<body>{nav}<article>{long}</article><article><h2>Other</h2><p>Short.</p></article></body>"
+    assert html_text.main_text(several).split("\n") == [*lines, "Other", "Short."]
+
+
 def test_release(spark):
     from ballast.llm import common
 
