@@ -3,19 +3,22 @@
 A document is its set of distinct word shingles (64-bit hashes; A-Z as a-z; fewer words than a shingle has: the whole sequence).
 Documents of equal sets fold into the smallest doc_id first. One permutation splits the hashes of a set over
 bins and keeps the least of each; an empty bin copies a full one that a fixed random sequence of bins leads it to.
-Bands of bins make buckets; each member of a bucket is a candidate with the smallest id in it, so a bucket of n
-gives n - 1 pairs. Candidates are confirmed on the full sets. Where a bucket still holds several components, further rounds take other
-members as its centre; after these, all pairs of members of different components are compared, in small buckets as pairs, in others
-in blocks of members. So the components are those of a full comparison within every bucket, whatever the rounds found.
+Bands of bins make buckets. A bucket's members are dealt into blocks, each a star around its smallest id, and the centres of a bucket's
+blocks are a star too, so a bucket of n gives n - 1 pairs and no centre has more than a block's worth of partners a band. Candidates are
+confirmed on the full sets. A bucket of three or more that then still holds several components is open: in small ones all pairs of members of
+different components are compared, in others blocks of members meet in bounded matrix products, without a limit on their number. So the
+components are those of a full comparison within every bucket, whatever the stars found.
 
-With the default 32 bands of 4, a pair at similarity 0.8 shares no bucket once in 20 million.
+Bands and rows follow from the least similarity: rows as many as `most_bands` bands allow while a pair at just that similarity shares no
+bucket once in 1 / `miss` times. More rows keep pairs of half that similarity, such as documents with a passage in common, out of the buckets.
 
 Defined results: null and empty texts have no shingles and link with nothing; null doc_ids link with nothing and stay; rows of one
-doc_id are one document; an empty table gives an empty result.
+doc_id are one document, of one of its texts; an empty table gives an empty result; other columns, whatever their names, are not read.
 """
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -32,18 +35,25 @@ BROADCAST_IDS = 1_000_000
 
 @dataclass(frozen=True)
 class Near:
-    """shingle: words of one. percent: least similarity. bands, rows: of the signature. rounds: of stars at most, before what they leave is
-    compared in full. small: members of a bucket up to which that is done by pairs. block, load: members and shingles of a block on average."""
+    """shingle: words of one. percent: least similarity. miss: chance at most that a pair at that similarity meets in no bucket. most_bands: of
+    the signature. star: members of a block of a bucket's stars, on average. small: members of an open bucket up to which pairs are made.
+    block, load: members and shingles of a block of larger ones, on average."""
 
     shingle: int = 5
     percent: int = 80
-    bands: int = 32
-    rows: int = 4
-    rounds: int = 4
+    miss: float = 1e-5
+    most_bands: int = 40
+    star: int = 4_096
     small: int = 16
     block: int = 1_024
     load: int = 1_000_000
 
+    def shape(self) -> tuple[int, int]:
+        """Bands and rows."""
+        needed = lambda rows: math.ceil(math.log(self.miss) / math.log1p(-min((self.percent / 100) ** rows, 1 - 1e-9)))
+        rows = max((r for r in range(1, 17) if needed(r) <= self.most_bands), default=1)
+        return max(1, needed(rows)), rows
+
 
 def shingle_sets(texts, shingle: int):
     """The sorted distinct shingle hashes of each text of an Arrow string array, in order."""
@@ -72,13 +82,10 @@ class Signer:
 
     def __init__(self, bands: int, rows: int):
         self.bands, self.rows, self.bins = bands, rows, bands * rows
-        self.shift = np.uint64(64 - int(np.log2(self.bins)))
-        if 1 << int(np.log2(self.bins)) != self.bins:
-            raise ValueError("bands * rows must be a power of two")
-        self.paths = np.random.default_rng(5).integers(0, self.bins, size=(64 * self.bins, self.bins))
+        self.paths = np.random.default_rng(5).integers(0, self.bins, size=(16 * self.bins, self.bins), dtype=np.int16)
 
     def signature(self, h: np.ndarray) -> np.ndarray:
-        bins = (h >> self.shift).astype(np.int64)
+        bins = ((h >> np.uint64(32)) * np.uint64(self.bins) >> np.uint64(32)).astype(np.int64)
         first = np.flatnonzero(np.diff(bins, prepend=-1))
         out, full = np.zeros(self.bins, np.uint64), np.zeros(self.bins, bool)
         out[bins[first]] = h[first]
@@ -111,7 +118,7 @@ def signed(docs: DataFrame, how: Near) -> DataFrame:
     names = ["doc_id", "n", "f1", "f2", "keys"]
 
     def run(batches):
-        signer = Signer(how.bands, how.rows)
+        signer = Signer(*how.shape())
         for b in batches:
             for at in range(0, b.num_rows, 1024):
                 part = b.slice(at, 1024)
@@ -192,21 +199,35 @@ def common(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
 
 def unresolved(docs: DataFrame, crowded: DataFrame, comp: DataFrame, tried: DataFrame, how: Near) -> DataFrame:
     """Links (a, b) between components, of all pairs of members of a bucket, which keep the components of all such links."""
-    import pyarrow as pa
-
-    rows = crowded.join(comp, "id", "left").select("key", "id", "size", F.coalesce("component_id", "id").alias("comp"))
+    # the star of a bucket of two is its only pair
+    rows = crowded.filter("members > 2").join(comp, "id", "left").select("key", "id", "size", F.coalesce("component_id", "id").alias("comp"))
     parts = rows.groupBy("key", "comp").agg(F.count("*").alias("n"), F.sum("size").alias("w"), F.sum(F.xxhash64("id").cast("decimal(38,0)")).alias("s1"), F.sum(F.xxhash64("id", F.lit(1)).cast("decimal(38,0)")).alias("s2"))
     wide = parts.groupBy("key").agg(F.count("*").alias("comps"), F.max(F.struct("n", "w", "comp")).alias("core"), F.sum("n").alias("n"), F.sum("w").alias("w"), F.sum("s1").alias("s1"), F.sum("s2").alias("s2")).filter("comps > 1")
     # buckets of the same members are one
     wide = wide.groupBy("n", "w", "s1", "s2").agg(F.min_by(F.struct("key", "core"), "key").alias("one")).select("one.key", "one.core", "n", "w")
     open_ = stored(rows.join(wide, "key"), "open")
+    few, many = open_.agg(F.count_if(F.col("n") <= how.small), F.count_if(F.col("n") > how.small)).first()
+    found = docs.sparkSession.createDataFrame([], "a long, b long")
+    if few:
+        found = paired(docs, open_, tried, how)
+    if many:
+        found = found.unionAll(tiled(docs, open_, how))
+    return stored(found, "confirmed")
+
+
+def paired(docs: DataFrame, open_: DataFrame, tried: DataFrame, how: Near) -> DataFrame:
+    """Links of open buckets of `small` members at most, by all their pairs that were not tried."""
     less = open_.filter(F.col("n") <= how.small).select("key", "id", "size", "comp")
     other = less.select("key", *[F.col(c).alias(f"{c}_2") for c in ("id", "size", "comp")])
     bound = 100 * F.least("size", "size_2") >= how.percent * F.greatest("size", "size_2")
     pairs = less.join(other, "key").filter((F.col("id") < F.col("id_2")) & (F.col("comp") != F.col("comp_2")) & bound).select(F.col("id").alias("a"), F.col("id_2").alias("b")).distinct()
-    found = confirmed(docs, stored(pairs.join(tried, ["a", "b"], "left_anti"), "candidates"), how)
+    return confirmed(docs, stored(pairs.join(tried, ["a", "b"], "left_anti"), "candidates"), how)
+
+
+def tiled(docs: DataFrame, open_: DataFrame, how: Near) -> DataFrame:
+    """Links of larger open buckets: the members of a bucket's largest component meet the rest, and the rest meet one another, in blocks."""
+    import pyarrow as pa
 
-    # others: the members of a bucket's largest component meet the rest, and the rest meet one another, in blocks
     big = open_.filter(F.col("n") > how.small).withColumn("cored", F.col("comp") == F.col("core.comp"))
     blocks = lambda n, w: F.greatest(F.lit(1), F.ceil(n / F.lit(how.block)), F.ceil(w / F.lit(how.load))).cast("int")
     rest_sizes = big.filter("not cored").groupBy("key").agg(F.min("size").alias("lo"), F.max("size").alias("hi"))
@@ -241,53 +262,38 @@ def unresolved(docs: DataFrame, crowded: DataFrame, comp: DataFrame, tried: Data
         x, y = zip(*pairs) if pairs else ((), ())
         return pa.table([pa.array(x, pa.int64()), pa.array(y, pa.int64())], names=["a", "b"])
 
-    more = tiles.join(sets, "id").groupBy("key", "cored", "i", "j").applyInArrow(compare, "a long, b long")
-    return stored(found.unionAll(more), "confirmed")
+    return tiles.join(sets, "id").groupBy("key", "cored", "i", "j").applyInArrow(compare, "a long, b long")
+
+
+def stars(groups: DataFrame, how: Near) -> DataFrame:
+    """Buckets of two or more sets: key, members, block, id, size. groups: first, n, keys."""
+    bands = stored(groups.select(F.col("first").alias("id"), F.col("n").alias("size"), F.explode("keys").alias("key")).distinct(), "bands")
+    shared = bands.groupBy("key").agg(F.count("*").alias("members")).filter("members > 1")
+    block = F.pmod(F.xxhash64("id"), F.ceil(F.col("members") / F.lit(how.star))).cast("int")
+    return bands.join(shared, "key").select("key", "members", block.alias("block"), "id", "size")
 
 
 def deduplicated(docs: DataFrame, how: Near = Near()) -> DataFrame:
     """docs (doc_id, text) -> a row per row: doc_id, n_shingles, component_id, kept."""
     marks = stored(signed(docs, how), "signatures")
     real = marks.filter("n > 0 and doc_id is not null")
-    groups = stored(real.groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last")), "groups")
-    heads = groups.select(F.col("first").alias("doc_id"), "n", "f1", "f2")
-    bands = stored(real.join(heads, ["doc_id", "n", "f1", "f2"], "left_semi").select(F.col("doc_id").alias("id"), F.col("n").alias("size"), F.explode("keys").alias("key")).distinct(), "bands")
-    shared = bands.groupBy("key").agg(F.count("*").alias("members")).filter("members > 1").select("key")
-    crowded = stored(bands.join(shared, "key"), "buckets")
-    links, tried, comp = None, None, None
-    for turn in range(how.rounds):
-        if turn == 0:
-            rows = crowded.withColumn("comp", F.col("id"))
-        else:
-            rows = crowded.join(comp, "id", "left").withColumn("comp", F.coalesce("component_id", "id")).drop("component_id")
-        # a bucket's centre: the smallest id at first, then other members by a hash that changes with the round
-        rank = F.struct(F.col("id").alias("r")) if turn == 0 else F.struct(F.xxhash64("id", F.lit(turn)).alias("r"))
-        centre = rows.groupBy("key").agg(F.min(F.struct(rank.alias("rank"), "id", "comp", "size")).alias("c"), F.min("comp").alias("lo"), F.max("comp").alias("hi")).filter("lo <> hi")
-        near = rows.join(centre.select("key", "c"), "key").filter(F.col("comp") != F.col("c.comp"))
-        # the smaller set over the larger bounds the similarity
-        near = near.filter(100 * F.least("size", F.col("c.size")) >= how.percent * F.greatest("size", F.col("c.size")))
-        pairs = near.select(F.least("id", F.col("c.id")).alias("a"), F.greatest("id", F.col("c.id")).alias("b")).distinct()
-        if tried is not None:
-            pairs = pairs.join(tried, ["a", "b"], "left_anti")
-        pairs = stored(pairs, "candidates")
-        if not pairs.limit(1).count():
-            break
-        new = stored(confirmed(docs, pairs, how), "confirmed")
-        tried = pairs if tried is None else tried.unionAll(pairs)
-        links = new if links is None else links.unionAll(new)
-        comp = stored(components(links), "components")
-        if turn and not new.limit(1).count():
-            break
-    if links is not None:
-        more = unresolved(docs, crowded, comp, tried, how)
-        if more.limit(1).count():
-            comp = stored(components(links.unionAll(more)), "components")
+    # equal sets have equal keys
+    groups = stored(real.groupBy("n", "f1", "f2").agg(F.min("doc_id").alias("first"), F.max("doc_id").alias("last"), F.first("keys").alias("keys")), "groups")
+    crowded = stored(stars(groups, how), "buckets")
+    blocks = crowded.groupBy("key", "block").agg(F.min(F.struct("id", "size")).alias("c"))
+    inner = crowded.join(blocks, ["key", "block"]).select("id", "size", "c")
+    outer = blocks.join(blocks.groupBy("key").agg(F.min("c").alias("top")), "key").select("c.id", "c.size", F.col("top").alias("c"))
+    # the smaller set over the larger bounds the similarity
+    near = inner.unionAll(outer).filter((F.col("id") > F.col("c.id")) & (100 * F.least("size", F.col("c.size")) >= how.percent * F.greatest("size", F.col("c.size"))))
+    pairs = stored(near.select(F.col("c.id").alias("a"), F.col("id").alias("b")).distinct(), "candidates")
+    links = stored(confirmed(docs, pairs, how), "confirmed")
+    comp = stored(components(links), "components")
+    more = unresolved(docs, crowded, comp, pairs, how)
+    if more.limit(1).count():
+        comp = stored(components(links.unionAll(more)), "components")
     copied = groups.filter("first <> last").select("n", "f1", "f2", "first")
     out = marks.join(copied, ["n", "f1", "f2"], "left").select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("first", "doc_id").alias("id"))
-    if comp is not None:
-        out = out.join(comp, "id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "id").alias("component_id"))
-    else:
-        out = out.withColumnRenamed("id", "component_id")
+    out = out.join(comp, "id", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "id").alias("component_id"))
     out = out.withColumn("component_id", F.when(F.col("n_shingles") > 0, F.col("component_id")).otherwise(F.col("doc_id")))
     return out.select("doc_id", "n_shingles", "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
 

@@ -29,7 +29,8 @@ def test_filters(spark, stages):
     kept = {r["doc_id"] for r in quality_rules.judge(docs, ["doc_id"]).filter("kept").select("row.doc_id").collect()}
     assert {r["doc_id"] for r in ruled.collect()} == kept and ruled.columns == docs.columns
     model = quality_model.train(docs, spark.read.parquet(f"{sf}/labels.parquet"))
-    want = {r["doc_id"] for r, s in zip(rows := ruled.collect(), model.scores([r["text"] for r in rows])) if s >= 0.3}
+    rows = ruled.collect()
+    want = {r["doc_id"] for r, s in zip(rows, model.scores([r["text"] for r in rows])) if s >= 0.3}
     got = {r["doc_id"] for r in scored.collect()}
     assert got == want
     good = [i for i, q in truth.items() if q == 1]
