@@ -3,11 +3,13 @@
 Lengths lie between 1 and the capacity, so all pieces are described by at most `capacity` counts whatever
 their number. The driver packs these counts: a bin pattern is a list of lengths with a multiplicity, and one step moves
 as many equal bins as it can. The pieces, which stay on the executors, then look up their places by
-(length, rank among equal lengths). The rank is made of a number within the task that cut the piece and
+(length, rank among equal lengths), by bisection in the broadcast patterns. The rank is made of a number within the task that cut the piece and
 the count in the tasks before.
 
 Local search: bins with room are improved by moving a piece, exchanging one for one, or two for one, from an
-emptier bin to a fuller one; each step raises the sum of squared fills. Bins that become empty are dropped.
+emptier bin to a fuller one; each step raises the sum of squared fills. Bins that become empty are dropped. Every pattern is tried against
+every other, until no exchange helps or the bins are as few as all tokens need; `steps` alone bounds the search, and a search that it
+breaks off leaves a valid packing.
 
 Defined results: a null or empty text is the end id alone; repeated rows and equal or null doc_ids are packed as separate
 documents; an empty table gives no pieces.
@@ -17,8 +19,10 @@ from __future__ import annotations
 
 from bisect import bisect_left, insort
 from collections import Counter, defaultdict
+from heapq import heapify, heappop, heappush
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -68,65 +72,93 @@ def best_fit(counts: dict[int, int], capacity: int) -> Counter:
     return done
 
 
-def improve(bins: Counter, capacity: int, steps: int = 20_000) -> Counter:
-    """Local search on patterns. Stops when no exchange helps, when the count of bins is the least possible, or after `steps`."""
-    bins = Counter({p: n for p, n in bins.items() if n})
-    total = sum(sum(p) * n for p, n in bins.items())
-    least = -(-total // capacity)
-    stuck: set[tuple] = set()
-    by_room: dict[int, set] = defaultdict(set)
-    for p in bins:
-        by_room[capacity - sum(p)].add(p)
-
-    def change(p: tuple, n: int) -> None:
-        bins[p] += n
-        if not bins[p]:
-            del bins[p]
-            by_room[capacity - sum(p)].discard(p)
-        elif p:
-            by_room[capacity - sum(p)].add(p)
-
-    def step(source: tuple) -> bool:
-        """One exchange between the emptiest pattern and a fuller one, on as many bins of both as there are."""
-        used = sum(source)
-        give = sorted({(x,) for x in source} | {(a, b) for i, a in enumerate(source) for b in source[i + 1 :]}, key=lambda g: (-sum(g), len(g)))
-        for room in sorted(r for r in by_room if r and by_room[r] and capacity - r >= used):
-            for target in list(by_room[room])[:64]:
-                for out in give:
-                    gain = sum(out)
-                    for back in (0, *sorted(set(target))):
-                        if not 0 < gain - back <= room or (back and len(out) == 1 and back >= gain):
-                            continue
-                        n = min(bins[source], bins[target])
-                        if target == source:
-                            n = bins[source] // 2
-                        if not n:
-                            continue
-                        a, b = list(source), list(target)
-                        for x in out:
-                            a.remove(x)
-                        if back:
-                            b.remove(back)
-                            a.append(back)
-                        change(source, -n)
-                        change(target, -n)
-                        change(tuple(sorted(b + list(out), reverse=True)), n)
-                        if a:
-                            change(tuple(sorted(a, reverse=True)), n)
-                        return True
-        return False
+class Open:
+    """Patterns with room, by room, each room with the lengths that its patterns hold as a bit set."""
+
+    def __init__(self, bins: Counter, capacity: int):
+        self.bins, self.capacity = bins, capacity
+        self.by_room: dict[int, dict[tuple, int]] = defaultdict(dict)
+        self.lengths: dict[int, int] = {}
+        for p in bins:
+            self.note(p)
 
+    def note(self, p: tuple) -> None:
+        room = self.capacity - sum(p)
+        if p and room and p not in self.by_room[room]:
+            self.by_room[room][p] = mask = sum(1 << x for x in set(p))
+            self.lengths[room] = self.lengths.get(room, 0) | mask
+
+    def change(self, p: tuple, n: int) -> None:
+        self.bins[p] += n
+        if self.bins[p]:
+            self.note(p)
+            return
+        del self.bins[p]
+        room = self.capacity - sum(p)
+        if self.by_room[room].pop(p, None) is not None:
+            self.lengths[room] = 0
+            for mask in self.by_room[room].values():
+                self.lengths[room] |= mask
+
+    def exchange(self, source: tuple) -> tuple | None:
+        """(target, lengths out, length back or 0) that moves tokens from source to a fuller pattern; None if there is none."""
+        used = sum(source)
+        out = sorted({(x,) for x in source} | {(x, y) for i, x in enumerate(source) for y in source[i + 1 :]}, key=lambda g: (-sum(g), len(g)))
+        for room in sorted(r for r, held in self.by_room.items() if held and self.capacity - r >= used):
+            for gone in out:
+                gain = sum(gone)
+                # a length back from gain - room to gain - 1, or none where all fits
+                span = lambda mask: gain <= room or mask >> max(gain - room, 1) << max(gain - room, 1) & ((1 << gain) - 1)  # noqa: B023, E731
+                if not span(self.lengths[room]):
+                    continue
+                for target, mask in self.by_room[room].items():
+                    if (target == source and self.bins[source] < 2) or not span(mask):
+                        continue
+                    fits = [0] if gain <= room else [x for x in target if gain - room <= x < gain]
+                    if fits:
+                        return target, gone, min(fits)
+        return None
+
+
+def improve(bins: Counter, capacity: int, steps: int = 100_000) -> Counter:
+    """Local search on patterns: from the emptiest one that has an exchange, as many equal bins at once as there are of both."""
+    bins = Counter({p: n for p, n in bins.items() if n})
+    least = -(-sum(sum(p) * n for p, n in bins.items()) // capacity)
+    open_, stuck = Open(bins, capacity), set()
+    queue = [(sum(p), p) for held in open_.by_room.values() for p in held]
+    heapify(queue)
     for _ in range(steps):
         if sum(bins.values()) <= least:
             break
-        open_ = [p for r in by_room if r for p in by_room[r] if p not in stuck]
-        if not open_:
+        found = None
+        while queue and not found:
+            source = heappop(queue)[1]
+            if source in bins and source not in stuck:
+                found = open_.exchange(source)
+                if not found:
+                    stuck.add(source)
+        if not found:
             break
-        source = min(open_, key=lambda p: (sum(p), p))
-        if not step(source):
-            stuck.add(source)
-            if len(stuck) > 200:
-                break
+        target, gone, back = found
+        n = bins[source] // 2 if target == source else min(bins[source], bins[target])
+        a, b = list(source), list(target)
+        for x in gone:
+            a.remove(x)
+        if back:
+            b.remove(back)
+            a.append(back)
+        open_.change(source, -n)
+        open_.change(target, -n)
+        made = [tuple(sorted(x, reverse=True)) for x in (a, [*b, *gone]) if x]
+        fresh = any(p not in bins and sum(p) < capacity for p in made)
+        for p in made:
+            open_.change(p, n)
+        # a new pattern may help those that were stuck
+        again = stuck if fresh else set()
+        for p in {source, target, *made, *again}:
+            if p in bins and sum(p) < capacity:
+                heappush(queue, (sum(p), p))
+        stuck = set() if fresh else stuck
     return bins
 
 
@@ -183,20 +215,38 @@ def pack(docs: DataFrame, capacity: int = 1024, end_id: int = 2, keep: list[str]
     pieces = stored(cut(docs, capacity, end_id, docs.columns if keep is None else keep, vocabulary), "pieces", compression="zstd")
     parts = pieces.groupBy("part", "length").count()
     counts = {r["length"]: r["n"] for r in parts.groupBy("length").agg(F.sum("count").alias("n")).collect()}  # at most `capacity` rows
-    places = spark.createDataFrame(plan(counts, capacity), "length long, lo long, hi long, first long, offset long")
+    places = np.array(sorted(plan(counts, capacity)), dtype=np.int64).reshape(-1, 5)
+    shared = spark.sparkContext.broadcast(places)  # bounded by the patterns, which number some thousands
     before = parts.selectExpr("part", "length", "coalesce(sum(count) over (partition by length order by part rows between unbounded preceding and 1 preceding), 0) as before")
     before = stored(before, "ranks")
     if before.count() <= BROADCAST_ROWS:
         before = F.broadcast(before)
     ranked = pieces.join(before, ["part", "length"]).withColumn("rank", F.col("before") + F.col("number"))
-    here = (ranked["length"] == places["length"]) & (ranked["rank"] >= places["lo"]) & (ranked["rank"] < places["hi"])
-    placed = ranked.join(F.broadcast(places), here)  # bounded by the patterns, which number some thousands
-    return placed.select("row", "piece", "start", ranked["length"].alias("length"), "ids", (F.col("first") + F.col("rank") - F.col("lo")).alias("sequence_id"), "offset")
+
+    @F.pandas_udf("sequence_id long, offset long")
+    def place(length: pd.Series, rank: pd.Series) -> pd.DataFrame:
+        at = shared.value
+        # ranks of a length are dealt from 0 on without a gap
+        base = np.cumsum(at[:, 2] - at[:, 1]) - (at[:, 2] - at[:, 1]) - at[:, 1]
+        start = dict(zip(at[::-1, 0].tolist(), base[::-1].tolist()))
+        flat = length.map(start).to_numpy(dtype=np.int64) + rank.to_numpy(dtype=np.int64)
+        k = np.searchsorted(base + at[:, 1], flat, "right") - 1
+        return pd.DataFrame({"sequence_id": at[k, 3] + rank.to_numpy() - at[k, 1], "offset": at[k, 4]})
+
+    placed = ranked.withColumn("place", place("length", "rank"))
+    return placed.select("row", "piece", "start", "length", "ids", "place.sequence_id", "place.offset")
 
 
 def packed_columns(docs: DataFrame, keep: list[str] | None = None, **how) -> DataFrame:
-    """pack() with docs' own columns beside the pieces' (a name that would clash gets `doc_` before it)."""
-    out = pack(docs, keep=keep, **how)
+    """pack() with docs' own columns beside the pieces'; a name that would clash gets `doc_` before it, as often as it takes."""
     new = ["piece", "start", "length", "ids", "sequence_id", "offset"]
-    own = [F.col("row." + ident(c)).alias(c if c.lower() not in new else f"doc_{c}") for c in (docs.columns if keep is None else keep)]
+    out, taken, own = pack(docs, keep=keep, **how), {x.lower() for x in new}, []
+    columns = docs.columns if keep is None else keep
+    fixed = {c.lower() for c in columns} - taken
+    for c in columns:
+        name = c
+        while name.lower() in taken or (name != c and name.lower() in fixed):
+            name = f"doc_{name}"
+        taken.add(name.lower())
+        own.append(F.col("row." + ident(c)).alias(name))
     return out.select(*own, *new)
