@@ -41,18 +41,27 @@ class Fit:
 
 @dataclass
 class Model:
-    weights: np.ndarray  # of each hashed n-gram
+    """weights: of scaled indicators of unit norm. scale: the log-count ratios. bias, and the curve's slope and shift."""
+
+    weights: np.ndarray
+    scale: np.ndarray
     bias: float
     slope: float
     shift: float
 
+    def margin(self, grams: np.ndarray) -> float:
+        v = unit(self.scale, grams)
+        return self.bias + float(self.weights[grams] @ v)
+
     def scores(self, texts: list[str | None]) -> np.ndarray:
-        out = np.empty(len(texts))
-        for i, t in enumerate(texts):
-            f = features(t)
-            margin = self.bias + (self.weights[f].sum() / np.sqrt(len(f)) if len(f) else 0.0)
-            out[i] = 1 / (1 + np.exp(-np.clip(self.slope * margin + self.shift, -30, 30)))
-        return out
+        margins = np.array([self.margin(features(t)) for t in texts], dtype=np.float64)
+        return 1 / (1 + np.exp(-np.clip(self.slope * margins + self.shift, -30, 30)))
+
+
+def unit(scale: np.ndarray, grams: np.ndarray) -> np.ndarray:
+    """A row's indicators, scaled and brought to unit norm: the same at the fit and at scoring."""
+    v = scale[grams]
+    return v / max(np.sqrt(v @ v), 1e-9)
 
 
 _KNOWN: dict[str, int] = {}
@@ -85,15 +94,18 @@ def features(text: str | None) -> np.ndarray:
     return np.unique(np.array(_hashed(grams), dtype=np.int64))
 
 
-def descend(rows: list[np.ndarray], y: np.ndarray, scale: np.ndarray, fit: Fit, seed: int = 7) -> tuple[np.ndarray, float]:
-    """Weights and bias of min |w|^2 / 2 + cost * sum hinge, over rows of scaled indicators of unit norm, by dual coordinate descent."""
+def costs(y: np.ndarray, fit: Fit) -> np.ndarray:
+    """Of each row, so that both classes weigh the same."""
+    return fit.cost * np.where(y > 0, len(y) / max(2 * (y > 0).sum(), 1), len(y) / max(2 * (y < 0).sum(), 1))
+
+
+def descend(rows: list[np.ndarray], y: np.ndarray, scale: np.ndarray, fit: Fit, seed: int = 7) -> tuple[np.ndarray, float, np.ndarray]:
+    """Weights, bias and dual variables of min (|w|^2 + bias^2) / 2 + sum of costs * hinge, over rows of scaled indicators of unit norm, by
+    dual coordinate descent."""
     w, bias = np.zeros(len(scale)), 0.0
-    values = []
-    for r in rows:
-        v = scale[r]
-        values.append(v / max(np.sqrt((v * v).sum()), 1e-9))
-    size = np.array([float((v * v).sum()) + 1.0 for v in values])
-    most = fit.cost * np.where(y > 0, len(y) / max(2 * (y > 0).sum(), 1), len(y) / max(2 * (y < 0).sum(), 1))  # both classes weigh the same
+    values = [unit(scale, r) for r in rows]
+    size = np.array([float(v @ v) + 1.0 for v in values])
+    most = costs(y, fit)
     alpha, rng = np.zeros(len(y)), np.random.default_rng(seed)
     for _ in range(fit.epochs):
         for i in rng.permutation(len(y)):
@@ -104,7 +116,7 @@ def descend(rows: list[np.ndarray], y: np.ndarray, scale: np.ndarray, fit: Fit,
                 w[r] += step * v
                 bias += step
                 alpha[i] = new
-    return w, bias
+    return w, bias, alpha
 
 
 def ratios(rows: list[np.ndarray], y: np.ndarray, smooth: float) -> np.ndarray:
@@ -121,25 +133,21 @@ def learn(rows: list[np.ndarray], labels: np.ndarray, fit: Fit = Fit()) -> Model
     share = float((y > 0).mean()) if len(y) else 0.5
     if len(set(y)) < 2:
         share = min(max(share, 1e-6), 1 - 1e-6)
-        return Model(np.zeros(1 << BITS), 0.0, 0.0, float(np.log(share / (1 - share))))
+        return Model(np.zeros(1 << BITS), np.zeros(1 << BITS), 0.0, 0.0, float(np.log(share / (1 - share))))
 
-    def margins(model_rows, model_y, of):
-        r = ratios(model_rows, model_y, fit.smooth)
-        w, b = descend(model_rows, model_y, r, fit)
-        # a row's scaled indicators have unit norm at the fit; here the norm is the root of their number times the mean scale
-        effective = w * r
-        return np.array([b + effective[x].sum() / np.sqrt(max(len(x), 1)) for x in of]), effective, b
+    def fitted(some: list[np.ndarray], labels: np.ndarray) -> Model:
+        scale = ratios(some, labels, fit.smooth)
+        w, bias, _ = descend(some, labels, scale, fit)
+        return Model(w, scale, bias, 1.0, 0.0)
 
+    model = fitted(rows, y)
     hold = np.arange(len(y)) % 4 == 0
-    keep = [x for x, h in zip(rows, hold) if not h]
     if len(set(y[~hold])) == 2 and len(set(y[hold])) == 2:
-        m, _, _ = margins(keep, y[~hold], [x for x, h in zip(rows, hold) if h])
-        slope, shift = logistic(m, y[hold])
-        _, weights, bias = margins(rows, y, [])
+        part = fitted([x for x, h in zip(rows, hold) if not h], y[~hold])
+        model.slope, model.shift = logistic(np.array([part.margin(x) for x, h in zip(rows, hold) if h]), y[hold])
     else:
-        m, weights, bias = margins(rows, y, rows)
-        slope, shift = logistic(m, y)
-    return Model(weights, bias, slope, shift)
+        model.slope, model.shift = logistic(np.array([model.margin(x) for x in rows]), y)
+    return model
 
 
 def logistic(m: np.ndarray, y: np.ndarray) -> tuple[float, float]:
