@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from .mixing import Mix
 from .quality_rules import BINS, CLASSES, FUNCTION_WORDS, SCALE, SYMBOLS, Limits
-from .url_filter import ALPHABET
+from .url_filter import ALPHABET, HELD_OUT
 from .url_filter import SYMBOLS as URL_SYMBOLS
 
 WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
@@ -45,7 +45,7 @@ def _mixing() -> str:
     m = Mix()
     unit = lambda x: f"CAST('0x' || substr(md5({x}), 1, 8) AS BIGINT)"
     weights = ", ".join(f"{float(w)}::DOUBLE" for w in m.weights)
-    return f"""WITH d AS (SELECT doc_id, source, coalesce('s' || source, '') AS skey, CAST(len({WORDS}) AS BIGINT) AS size, {unit(f"'{m.seed}/' || coalesce(CAST(doc_id AS VARCHAR), 'null')")} AS hash FROM documents),
+    return f"""WITH d AS (SELECT doc_id, source, coalesce('s' || source, '') AS skey, CAST(len({WORDS}) AS BIGINT) AS size, {unit(f"'{m.seed}/' || coalesce(CAST(doc_id AS VARCHAR), 'null/' || coalesce(text, ''))")} AS hash FROM documents),
       s AS (SELECT skey, any_value(source) AS source, CAST(sum(size) AS BIGINT) AS source_size FROM d GROUP BY skey),
       w AS (SELECT *, source_size * {float(m.most)}::DOUBLE AS cap, [{weights}][1 + (row_number() OVER (ORDER BY source NULLS LAST) - 1) % {len(m.weights)}] AS weight FROM s),
       l AS (SELECT *, cap / weight AS ratio, (sum(source_size) OVER () - coalesce(sum(cap) OVER (ORDER BY cap / weight, source NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0.0))
@@ -64,10 +64,12 @@ def _urls() -> str:
     pick = lambda value: "CASE " + " ".join(f"WHEN {fits(h)} AND starts_with(path, '{p}') THEN '{value(h, p, v)}'" for h, p, v in rules) + " END"
     sub = lambda c: f"CASE WHEN instr('{URL_SYMBOLS}', {c}) > 0 THEN instr('{URL_SYMBOLS}', {c}) ELSE {a - 1} END"
     return f"""WITH u AS (SELECT row_number() OVER () AS rid, page_id, coalesce({lower("regexp_extract(url, '(?s)^.*?://([^/?#]*)', 1)")}, '') AS host, coalesce(regexp_extract(url, '(?s)^.*?://[^/?#]*(/[^?#]*)', 1), '') AS path FROM pages),
-      j AS (SELECT *, {pick(lambda h, p, v: h + p)} AS rule, {pick(lambda h, p, v: v)} AS ruled FROM u),
-      c AS (SELECT rid, ruled, list_concat([0, 0], list_transform(list_filter(string_split(host || {lower("path")}, ''), lambda x: x <> ''), lambda x: {sub("x")})) AS codes FROM j),
-      k AS (SELECT rid, ruled, codes[i] * {a * a} + codes[i + 1] * {a} + codes[i + 2] AS k FROM (SELECT rid, ruled, codes, unnest(range(1, len(codes) - 1)) AS i FROM c)),
-      c3 AS (SELECT ruled, k, count(*) AS c3 FROM k WHERE ruled IS NOT NULL GROUP BY ALL),
+      j0 AS (SELECT *, {pick(lambda h, p, v: h + p)} AS rule, {pick(lambda h, p, v: v)} AS ruled, CAST('0x' || substr(md5(host || {lower("path")}), 1, 8) AS BIGINT) % {HELD_OUT} = 0 AS held FROM u),
+      few AS (SELECT coalesce(min(least(o, w)), 0) = 0 AS few FROM (SELECT count_if(held) AS o, count_if(NOT held) AS w FROM j0 WHERE ruled IS NOT NULL GROUP BY ruled)),
+      j AS (SELECT j0.*, NOT held OR few AS of_models, held OR few AS of_threshold FROM j0, few),
+      c AS (SELECT rid, ruled, of_models, list_concat([0, 0], list_transform(list_filter(string_split(host || {lower("path")}, ''), lambda x: x <> ''), lambda x: {sub("x")})) AS codes FROM j),
+      k AS (SELECT rid, ruled, of_models, codes[i] * {a * a} + codes[i + 1] * {a} + codes[i + 2] AS k FROM (SELECT rid, ruled, of_models, codes, unnest(range(1, len(codes) - 1)) AS i FROM c)),
+      c3 AS (SELECT ruled, k, count(*) AS c3 FROM k WHERE ruled IS NOT NULL AND of_models GROUP BY ALL),
       g0 AS (SELECT r.ruled, x.k, x.k % {a * a} AS k2, x.k % {a} AS k1, x.k // {a} AS h3, (x.k % {a * a}) // {a} AS h2, coalesce(c3, 0) AS c3 FROM range({a**3}) x(k) CROSS JOIN (VALUES ('allow'), ('block')) r(ruled) LEFT JOIN c3 ON c3.k = x.k AND c3.ruled = r.ruled),
       g1 AS (SELECT *, sum(c3) OVER (PARTITION BY ruled, k2) AS c2, sum(c3) OVER (PARTITION BY ruled, k1) AS c1, sum(c3) OVER (PARTITION BY ruled, h3) AS n3, sum((c3 > 0)::INT) OVER (PARTITION BY ruled, h3) AS t3 FROM g0),
       g2 AS (SELECT *, sum(CASE WHEN k < {a * a} THEN c2 END) OVER (PARTITION BY ruled, h2) AS n2, sum(CASE WHEN k < {a * a} AND c2 > 0 THEN 1 ELSE 0 END) OVER (PARTITION BY ruled, h2) AS t2 FROM g1),
@@ -79,7 +81,7 @@ def _urls() -> str:
       s AS (SELECT rid, sum(v) / count(*) AS score FROM k JOIN m USING (k) GROUP BY rid),
       js AS (SELECT j.*, coalesce(score, 0.0) AS score FROM j LEFT JOIN s USING (rid)),
       t AS (SELECT coalesce((ma * sb + mb * sa) / nullif(sa + sb, 0), (ma + mb) / 2) AS threshold FROM (SELECT avg(CASE WHEN ruled = 'allow' THEN score END) AS ma, stddev_pop(CASE WHEN ruled = 'allow' THEN score END) AS sa,
-        avg(CASE WHEN ruled = 'block' THEN score END) AS mb, stddev_pop(CASE WHEN ruled = 'block' THEN score END) AS sb FROM js))
+        avg(CASE WHEN ruled = 'block' THEN score END) AS mb, stddev_pop(CASE WHEN ruled = 'block' THEN score END) AS sb FROM js WHERE of_threshold))
       SELECT page_id, host, path, rule, coalesce(ruled, CASE WHEN score < threshold THEN 'block' ELSE 'allow' END) AS verdict FROM js, t"""
 
 

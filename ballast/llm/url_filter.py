@@ -2,12 +2,13 @@
 
 Two variable-order Markov models over the characters of host and path, one of URLs that rules allow and one
 of those they block, each by Witten-Bell smoothing from the uniform distribution over the alphabet up to the
-longest context seen. A URL's score is the mean log-ratio by character; the threshold lies between the two
-classes' mean scores, in proportion to their spread.
+longest context seen: a character's order is two where its context was seen, else one or none. A URL's score is the mean log-ratio by
+character. A fifth of the ruled URLs (by a hash of the URL, so that copies stay together) is held out of the models; the threshold lies
+between the two classes' mean scores over these, in proportion to their spread. Where that leaves a class out, all ruled URLs serve both.
 
 The alphabet has a fixed number of symbols and contexts have at most two characters, so the model has at most
-ALPHABET ** 3 entries whatever the corpus; it is one array, indexed by symbols, that a scalar subquery gives
-to every row.
+ALPHABET ** 3 entries whatever the corpus; it is one array, indexed by symbols, made and stored once and given to every row by a scalar
+subquery.
 
 Defined results: null and URLs without `://` have empty host and path and no rule; an empty host and path scores 0;
 where no rule allows or none blocks anything, there is no model and the rest is allowed; repeated URLs get
@@ -21,11 +22,13 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import lower_ascii, packed
+from .common import lower_ascii, packed, stored
 
 #: Symbols of the model; any other character is the last symbol.
 SYMBOLS = "abcdefghijklmnopqrstuvwxyz0123456789./-_"
 ALPHABET = len(SYMBOLS) + 2  # one for other characters, one before the start
+#: One in so many ruled URLs is held out of the models.
+HELD_OUT = 5
 
 
 @dataclass(frozen=True)
@@ -120,16 +123,23 @@ def judge_urls(pages: DataFrame, rules: Rules) -> DataFrame:
     """`row` (all columns of pages) beside host, path, rule, score, threshold and verdict."""
     url = F.col("url")
     df = with_rule(packed(pages, host=host_of(url), path=path_of(url)), rules)
-    grams = _trigrams(F.concat("host", lower_ascii(F.col("path"))))
+    place = F.concat("host", lower_ascii(F.col("path")))
+    grams = _trigrams(place)
+    held = F.pmod(F.conv(F.substring(F.md5(place), 1, 8), 16, 10).cast("long"), F.lit(HELD_OUT)) == 0
+    # whether a class is wholly in or out of the models' part: a row a class and part
+    parts = df.filter("ruled is not null").groupBy("ruled").agg(F.count_if(held).alias("out"), F.count_if(~held).alias("within"))
+    few = stored(parts.agg((F.coalesce(F.min(F.least("out", "within")), F.lit(0)) == 0).alias("few")), "url-parts")
+    of_models, of_threshold = ~held | few.scalar(), held | few.scalar()
+    made = stored(model(df.filter(of_models).select("ruled", grams.alias("grams"))), "url-model")
 
     def scored(frame: DataFrame) -> DataFrame:
-        ratios = model(df.select("ruled", grams.alias("grams"))).scalar()
+        ratios = made.scalar()
         total = F.aggregate("grams", F.lit(0.0), lambda s, k: s + F.get(F.col("ratios"), k))
         frame = frame.withColumns({"grams": grams, "ratios": ratios})
         return frame.withColumn("score", F.when(F.size("grams") > 0, total / F.size("grams")).otherwise(F.lit(0.0))).drop("grams", "ratios")
 
     of = lambda verdict: F.when(F.col("ruled") == verdict, F.col("score"))
-    spread = scored(df.select("ruled", "host", "path").filter(F.col("ruled").isNotNull())).agg(
+    spread = scored(df.select("ruled", "host", "path").filter(F.col("ruled").isNotNull() & of_threshold)).agg(
         F.avg(of("allow")).alias("ma"), F.stddev_pop(of("allow")).alias("sa"), F.avg(of("block")).alias("mb"), F.stddev_pop(of("block")).alias("sb")
     )
     middle = F.coalesce((F.col("ma") * F.col("sb") + F.col("mb") * F.col("sa")) / F.nullif(F.col("sa") + F.col("sb"), F.lit(0.0)), (F.col("ma") + F.col("mb")) / 2)
