@@ -48,51 +48,78 @@ def sorted_deal_frame(directory: DataFrame, nodes: int, snake: bool = False) ->
     return directory.select("bucket", "weight", at.cast("int").alias("dest"))
 
 
-def prefer_local(sizes: Sizes, held: dict[int, dict[int, float]], nodes: int, close_rule: str = "refuse", topk: int | None = None) -> tuple[dict[int, int], set[int]]:
+class Loads:
+    """Loads of nodes against the mean: of both relations together, or of each relation by itself."""
+
+    def __init__(self, sizes: Sizes, nodes: int, by_side: dict[int, tuple[float, float]] | None = None):
+        self.of = by_side or {b: (s,) for b, s in sizes.items()}
+        width = len(next(iter(self.of.values()), (0.0,)))
+        self.mean = [sum(v[i] for v in self.of.values()) / nodes for i in range(width)]
+        self.now = [[0.0] * width for _ in range(nodes)]
+
+    def fits(self, node: int, bucket: int) -> bool:
+        return all(x + y <= m for x, y, m in zip(self.now[node], self.of[bucket], self.mean))
+
+    def add(self, node: int, bucket: int) -> None:
+        self.now[node] = [x + y for x, y in zip(self.now[node], self.of[bucket])]
+
+    def full(self, node: int) -> bool:
+        return any(x >= m for x, m in zip(self.now[node], self.mean))
+
+    def total(self, node: int) -> float:
+        return sum(self.now[node])
+
+
+def prefer_local(sizes: Sizes, held: dict[int, dict[int, float]], nodes: int, close_rule: str = "refuse", topk: int | None = None, by_side: dict[int, tuple[float, float]] | None = None) -> tuple[dict[int, int], set[int]]:
     """Each bucket, largest first, to the open node that holds most of it. Returns the map and the buckets that no such node could take.
 
     A node closes at the mean load: `refuse` passes over a bucket that would exceed it and closes the node, `accept_then_close`
-    takes it and closes. What is left goes, largest first, to the least load. held: of each bucket, what each node has."""
-    mean = sum(sizes.values()) / nodes
-    loads, closed = [0.0] * nodes, [False] * nodes
+    takes it and closes. What is left goes, largest first, to the least load. held: of each bucket, what each node has.
+    by_side: the bucket's size in each relation; a node then closes at the mean of either."""
+    loads, closed = Loads(sizes, nodes, by_side), [False] * nodes
     out, left = {}, []
     for bucket, size in by_size(sizes):
-        holders = sorted(held.get(bucket, {}).items(), key=lambda x: (-x[1], loads[x[0]], x[0]))[:topk]
+        holders = sorted(held.get(bucket, {}).items(), key=lambda x: (-x[1], loads.total(x[0]), x[0]))[:topk]
         for node, has in holders:
             if closed[node] or not has:
                 continue
-            if close_rule == "refuse" and loads[node] + size > mean:
+            if close_rule == "refuse" and not loads.fits(node, bucket):
                 continue
             out[bucket] = node
-            loads[node] += size
-            closed[node] = loads[node] >= mean
+            loads.add(node, bucket)
+            closed[node] = loads.full(node)
             break
         else:
             left.append(bucket)
+    heap = [(loads.total(n), n) for n in range(nodes)]
+    heapq.heapify(heap)
     for bucket in left:
-        node = min(range(nodes), key=lambda n: (loads[n], -held.get(bucket, {}).get(n, 0), n))
+        least, tied = heap[0][0], []
+        while heap and heap[0][0] == least:
+            tied.append(heapq.heappop(heap)[1])
+        node = min(tied, key=lambda n: (-held.get(bucket, {}).get(n, 0), n))
         out[bucket] = node
-        loads[node] += sizes[bucket]
+        loads.add(node, bucket)
+        for n in tied:
+            heapq.heappush(heap, (loads.total(n), n))
     return out, set(left)
 
 
-def retain(sizes: Sizes, home: dict[int, int], nodes: int, rule: str = "largest_first_skip") -> tuple[set[int], set[int]]:
+def retain(sizes: Sizes, home: dict[int, int], nodes: int, rule: str = "largest_first_skip", by_side: dict[int, tuple[float, float]] | None = None) -> tuple[set[int], set[int]]:
     """Buckets that stay at home and those in excess: a node over the mean keeps its larger buckets up to it.
 
-    largest_first_stop keeps a prefix of its buckets by size; largest_first_skip goes on to smaller ones that still fit."""
-    mean = sum(sizes.values()) / nodes
+    largest_first_stop keeps a prefix of its buckets by size; largest_first_skip goes on to smaller ones that still fit. by_side: the
+    bucket's size in each relation; what a node keeps is then held to the mean of each relation by itself."""
+    loads = Loads(sizes, nodes, by_side)
     of: dict[int, list] = defaultdict(list)
     for bucket, size in by_size(sizes):
         of[home[bucket]].append((bucket, size))
     kept, excess = set(), set()
-    for mine in of.values():
-        if sum(s for _, s in mine) <= mean:
-            kept |= {b for b, _ in mine}
-            continue
-        load, stopped = 0.0, False
-        for bucket, size in mine:
-            if not stopped and load + size <= mean:
-                load += size
+    for node, mine in of.items():
+        stopped = False
+        for bucket, _ in mine:
+            if not stopped and loads.fits(node, bucket):
+                loads.add(node, bucket)
                 kept.add(bucket)
             else:
                 excess.add(bucket)
@@ -100,9 +127,9 @@ def retain(sizes: Sizes, home: dict[int, int], nodes: int, rule: str = "largest_
     return kept, excess
 
 
-def relocate(sizes: Sizes, home: dict[int, int], nodes: int, rule: str = "largest_first_skip") -> tuple[dict[int, int], set[int]]:
+def relocate(sizes: Sizes, home: dict[int, int], nodes: int, rule: str = "largest_first_skip", by_side: dict[int, tuple[float, float]] | None = None) -> tuple[dict[int, int], set[int]]:
     """Homes, but excess buckets moved largest first to the least load. Returns the map and the buckets in excess."""
-    kept, excess = retain(sizes, home, nodes, rule)
+    kept, excess = retain(sizes, home, nodes, rule, by_side)
     loads = [0.0] * nodes
     for b in kept:
         loads[home[b]] += sizes[b]
@@ -110,10 +137,10 @@ def relocate(sizes: Sizes, home: dict[int, int], nodes: int, rule: str = "larges
     return {b: moved.get(b, home[b]) for b in sizes}, excess
 
 
-def candidates(subs: DataFrame, k: int) -> DataFrame:
+def candidates(subs: DataFrame, k: int, weight: str = "rows") -> DataFrame:
     """The k nodes that hold most of each bucket."""
-    total = subs.groupBy("bucket", "src").agg(F.sum("rows").alias("rows"))
-    return total.withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc("rows"), "src"))).filter(F.col("place") <= k)
+    total = subs.groupBy("bucket", "src").agg(F.sum(weight).alias(weight))
+    return total.withColumn("place", F.row_number().over(Window.partitionBy("bucket").orderBy(F.desc(weight), "src"))).filter(F.col("place") <= k)
 
 
 def best_holder(subs: DataFrame) -> DataFrame:

@@ -4,6 +4,9 @@ from __future__ import annotations
 
 from collections import defaultdict
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 
 def first_fit_decreasing(sizes: dict[int, float], memory: float) -> list[list[int]]:
     """Units of buckets; one over memory is a unit of its own."""
@@ -20,6 +23,12 @@ def first_fit_decreasing(sizes: dict[int, float], memory: float) -> list[list[in
     return units
 
 
+def lists(sized: DataFrame) -> DataFrame:
+    """sized (node, bucket, weight) -> node and its buckets, largest first; a row a bucket comes in."""
+    order = F.sort_array(F.collect_list(F.struct((-F.col("weight")).alias("w"), "bucket")))
+    return sized.groupBy("node").agg(F.transform(order, lambda x: x["bucket"]).alias("buckets"))
+
+
 def sequential(sizes: dict[int, float], memory: float, order: list[int] | None = None) -> list[list[int]]:
     """Next fit: a bucket that does not fit begins a new unit."""
     units: list[list[int]] = []

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -11,7 +13,8 @@ SEMI = {"semi": "left_semi", "leftsemi": "left_semi", "anti": "left_anti", "left
 
 
 def local(left: DataFrame, right: DataFrame, on: list[str], how: str = "inner", hint: str | None = "shuffle_hash", nullsafe: bool = False, extra: Column | None = None) -> DataFrame:
-    """Joins two placed sides on (node, keys) without a further exchange. Key columns come once, as with join(on=...).
+    """Joins two placed sides on (place, keys) without a further exchange. Key columns come once, as with join(on=...); the place stays
+    as a column, for groupings that follow (then_group).
 
     extra: a residual condition over columns of both sides (their names must differ). Semi and anti joins are written as an outer join
     with the other side's distinct keys, as the optimizer would push them below the placement."""
@@ -22,13 +25,13 @@ def local(left: DataFrame, right: DataFrame, on: list[str], how: str = "inner",
         keys = right.dropDuplicates([NODE, *on]).select(NODE, *on, F.lit(True).alias("__hit"))
         joined = local_equi(left, keys, on, "left", hint, nullsafe)
         hit = F.coalesce("__hit", F.lit(False))
-        return joined.filter(hit if how == "left_semi" else ~hit).drop("__hit", NODE).select(*[c for c in left.columns if c != NODE])
+        return joined.filter(hit if how == "left_semi" else ~hit).select(*left.columns)
     joined = local_equi(left, right, on, how, hint, nullsafe)
     if extra is not None:
         if how != "inner":
             raise ValueError("a residual condition needs an inner join")
         joined = joined.filter(extra)
-    return joined.drop(NODE)
+    return joined
 
 
 def local_equi(left: DataFrame, right: DataFrame, on: list[str], how: str, hint: str | None, nullsafe: bool) -> DataFrame:
@@ -46,9 +49,12 @@ def local_equi(left: DataFrame, right: DataFrame, on: list[str], how: str, hint:
     return joined.drop("__rn", *[f"__r_{k}" for k in on])
 
 
-def then_group(joined: DataFrame, keys: list[str], aggs: list[Column]) -> DataFrame:
-    """Aggregates that follow a join; grouping by what it was placed by needs no exchange."""
-    return joined.groupBy(*keys).agg(*aggs)
+def then_group(placed: DataFrame, on: list[str], keys: list[str], aggs: list[Column]) -> DataFrame:
+    """Aggregates that follow an inner join whose place is still a column (Run.placed): where the keys of the grouping hold the keys of
+    the join, all rows of a group lie at one place and no exchange is added."""
+    if NODE in placed.columns and set(on) <= set(keys):
+        return placed.groupBy(NODE, *keys).agg(*aggs).drop(NODE)
+    return placed.groupBy(*keys).agg(*aggs)
 
 
 def pass_through(left: DataFrame, right: DataFrame, condition: Column, how: str = "inner") -> DataFrame:
@@ -71,15 +77,22 @@ def interval_join(left: DataFrame, right: DataFrame, on: list[str], left_time: s
     return left.join(right, on).filter((F.col(right_time) >= F.col(left_time)) & (later <= F.col(left_time)))
 
 
-def asof_join(left: DataFrame, right: DataFrame, on: list[str], left_time: str, right_time: str, values: list[str]) -> DataFrame:
+def asof_join(left: DataFrame, right: DataFrame, on: list[str], left_time: str, right_time: str, values: list[str], cut: Callable[[Column], Column] | None = None) -> DataFrame:
     """Each left row with the values of the last right row of its key at or before its time.
 
-    One union, sorted by time within the key: no pairs are made. The key's rows meet in one task; a very hot key should
-    be cut by time first (each cut with the last right row before it)."""
+    One union, sorted by time within the key: no pairs are made. cut: of a time, the number of its interval (never falling as time rises);
+    a hot key's rows are then dealt by interval, and what an interval starts with comes from the intervals' last right rows."""
     keys = [F.col(k) for k in on]
     a = left.select(F.struct(*left.columns).alias("__l"), *keys, F.col(left_time).alias("__t"), F.lit(None).alias("__r"), F.lit(1).alias("__side"))
     r = F.struct(F.lit(True).alias("__any"), *[F.col(v) for v in values])
     b = right.select(F.lit(None).alias("__l"), *keys, F.col(right_time).alias("__t"), r.alias("__r"), F.lit(0).alias("__side"))
-    order = Window.partitionBy(*on).orderBy("__t", "__side", F.col("__r").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    both = a.unionByName(b).withColumn("__m", F.last("__r", ignorenulls=True).over(order)).filter("__side = 1")
-    return both.select("__l.*", *[F.col(f"__m.{v}").alias(v) for v in values])
+    by = F.lit(0) if cut is None else cut(F.col("__t"))
+    both = a.unionByName(b).withColumn("__cut", by)
+    order = Window.partitionBy(*on, "__cut").orderBy("__t", "__side", F.col("__r").asc_nulls_last()).rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    met = both.withColumn("__m", F.last("__r", ignorenulls=True).over(order)).filter("__side = 1")
+    if cut is not None:
+        last = both.groupBy(*on, "__cut").agg(F.max(F.when(F.col("__side") == 0, F.struct("__t", "__r"))).alias("__last"))
+        before = Window.partitionBy(*on).orderBy("__cut").rowsBetween(Window.unboundedPreceding, -1)
+        carried = last.select(*on, "__cut", F.last("__last", ignorenulls=True).over(before)["__r"].alias("__carried")).filter("__carried is not null")
+        met = met.join(carried, [*on, "__cut"], "left").withColumn("__m", F.coalesce("__m", "__carried"))
+    return met.select("__l.*", *[F.col(f"__m.{v}").alias(v) for v in values])

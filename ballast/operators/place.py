@@ -11,20 +11,23 @@ NODE = "__node"
 
 
 def to_node(df: DataFrame, nodes: int, column: str = NODE, sort: list[str] | None = None) -> DataFrame:
-    """Partition i holds the rows of node i; later joins and groupings on (node, ...) add no exchange."""
+    """Partition i holds the rows of place i, a node or a unit of a node; later joins and groupings on (node, ...) add no exchange."""
     df = df.repartitionById(nodes, F.col(column))
     return df.sortWithinPartitions(*sort) if sort else df
 
 
-def with_dest(df: DataFrame, placement: DataFrame, nodes: int, broadcast_rows: int, small: bool = True) -> DataFrame:
-    """df (bucket, null for null keys) with the node of its bucket; null keys, which join with nothing, are dealt by a hash of the row.
+def with_dest(df: DataFrame, placement: DataFrame, parts: int, small: bool = True, second: Column | None = None) -> DataFrame:
+    """df (bucket, null for null keys) with the partition of its bucket; null keys, which join with nothing, are dealt by a hash of the row.
 
-    The placement has a row a bucket, and is broadcast while that is a checked number."""
-    named = placement.select(F.col("bucket").alias("__pb"), F.col("dest").alias("__dest"))
+    placement: bucket, dest, and where `second` (another hash of the key) is given, passes: over how many partitions from dest it cuts
+    the bucket. It has a row a bucket, and is broadcast while that is a checked number."""
+    named = placement.withColumnsRenamed({"bucket": "__pb", "dest": "__dest", "passes": "__passes"})
     named = F.broadcast(named) if small else named
+    kinds = dict(df.dtypes)
+    dealt = F.pmod(F.xxhash64(*[F.col(f"`{c}`") for c in df.columns if not c.startswith("__") and "map<" not in kinds[c]]), F.lit(parts)).cast("int")
     joined = df.join(named, df["bucket"] == named["__pb"], "left")
-    dealt = F.pmod(F.xxhash64(*[F.col(f"`{c}`") for c in df.columns if not c.startswith("__") and not dict(df.dtypes)[c].startswith("map")]), F.lit(nodes)).cast("int")
-    return joined.withColumn(NODE, F.coalesce("__dest", dealt)).drop("__pb", "__dest")
+    dest = F.col("__dest") if second is None else F.col("__dest") + F.pmod(second, F.col("__passes")).cast("int")
+    return joined.withColumn(NODE, F.coalesce(dest, dealt)).drop("__pb", "__dest", "__passes")
 
 
 def node_subset(total_bytes: float, target_bytes: float, nodes: int) -> int:

@@ -40,3 +40,17 @@ def static_map(spark: SparkSession, buckets: int, nodes: int, kind: str = "mod",
 
 def frame(spark: SparkSession, dest: dict[int, int]) -> DataFrame:
     return spark.createDataFrame(sorted(dest.items()), "bucket int, dest int")
+
+
+def literal(dest: dict[int, int], bucket: Column) -> Column:
+    """A small placement as one map in the plan."""
+    return F.element_at(F.map_from_entries(F.array(*[F.struct(F.lit(b), F.lit(n)) for b, n in sorted(dest.items())])), bucket)
+
+
+def save(df: DataFrame, path: str) -> None:
+    """A placement (bucket, dest) as a small table, for later runs over the same buckets."""
+    df.select("bucket", "dest").coalesce(1).write.mode("overwrite").parquet(path)
+
+
+def stored(spark: SparkSession, path: str) -> dict[int, int]:
+    return {r["bucket"]: r["dest"] for r in spark.read.schema("bucket int, dest int").parquet(path).collect()}  # a row a bucket

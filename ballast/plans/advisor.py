@@ -27,11 +27,10 @@ def degree(loads: list[float]) -> float:
 def stats_of(tagged, static: str = "mod", hot_sigma: float = 0.0) -> Stats:
     p = tagged.p
     home = placement.static_homes(p.buckets, p.nodes, static, hot_sigma)
-    loads, first = [0.0] * p.nodes, [0.0] * p.nodes
-    for r in tagged.rows():
-        loads[home[r["bucket"]]] += r[p.weight]
-        first[r["src"] % p.nodes] += r[p.weight]
-    return Stats(degree(loads), degree(first))
+    loads = [0.0] * p.nodes
+    for b, size in tagged.sizes().items():
+        loads[home[b]] += size
+    return Stats(degree(loads), degree(tagged.fragments()))
 
 
 def choose(stats: Stats, machine: Machine | None = None, rule: str = "paper") -> str:

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
+import math
 from dataclasses import replace
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..config import Params
-from ..functions import hashing, spread
+from ..functions import spread
 from ..operators import assign, directory, place, placement
-from .methods import Plan, Run, Sides, Tagged, spread_subs
+from ..sources import relations
+from .methods import Plan, Run, Sides, Tagged
 
 
 def static_buckets(sides: Sides, p: Params, static: str = "mod", hot_sigma: float = 0.0) -> Run:
@@ -25,47 +27,42 @@ def plain(sides: Sides, p: Params) -> Run:
     return static_buckets(sides, replace(p, buckets=p.nodes))
 
 
-def overflow(sides: Sides, p: Params, fanout: int = 4) -> tuple[Run, DataFrame]:
-    """Static buckets where a second hash cuts what memory does not hold into later passes. Returns the run and, per node, the
-    passes and the bytes put down and read again. Spark's own joins spill; the second hash is measured, and joined pass by pass."""
+def overflow(sides: Sides, p: Params) -> tuple[Run, DataFrame]:
+    """Static buckets where a second hash cuts the load of a node that memory does not hold into passes, each a partition of its own that
+    is joined when its turn comes. Returns the run and, per node, the passes and the bytes put down and read again.
+
+    The second hash takes the keys as the join compares them, and a key is in one pass, so every type of join gives the same rows."""
     t = Tagged(sides, p)
-    on = sides.on
-    second = lambda df: hashing.bucket_of([F.col(f"`{k}`") for k in on], fanout, "xx64", p.seed + 1)
     home = placement.static_homes(p.buckets, p.nodes)
-    run = t.run(Plan("overflow", "none", t.subs, home, home, sizes=t.sizes()))
+    plan = Plan("overflow", "none", t.subs, home, home, sizes=t.sizes(), units={b: (n, 0) for b, n in home.items()})
     loads: dict[int, float] = dict.fromkeys(range(p.nodes), 0.0)
     for b, s in t.bytes_of().items():
         loads[home[b]] += s
-    rows = [(n, max(1, -(-int(x) // max(1, int(p.memory)))), max(0.0, x - p.memory)) for n, x in loads.items()]
+    rows = [(n, max(1, math.ceil(x / p.memory)), max(0.0, x - p.memory)) for n, x in loads.items()]
     spilled = t.left.sparkSession.createDataFrame(rows, "node int, passes int, spilled double")
-    out = None
-    for k in range(fanout):
-        part = replace(sides, left=sides.left.filter(second(sides.left) == k), right=sides.right.filter(second(sides.right) == k))
-        joined = Tagged(part, p).joined(home)
-        out = joined if out is None else out.unionByName(joined)
-    run.result = out if sides.how == "inner" else run.result
-    return run, spilled
+    placed = t.joined(plan.units, {n: k for n, k, _ in rows})
+    return Run(placed.drop(place.NODE), plan, placed), spilled
 
 
-def global_spread(sides: Sides, p: Params, order: dict[str, list[str]] | None = None, name: str = "global_spread") -> Run:
+def global_spread(sides: Sides, p: Params) -> Run:
     """Every bucket spread evenly by one counter for all senders, as a counting network would; sizes are then exact."""
     t = Tagged(sides, p)
-    order = order or {}
-    spreads = []
-    for side in ("left", "right"):
-        df = getattr(t, side)
-        by = order.get(side) or [c for c, k in df.dtypes if c not in ("bucket", "src") and not k.startswith("map")]
-        spreads.append(spread.global_cyclic(df, p.nodes, by))
-    t.subs = spread_subs(spreads, p)
     sizes = t.sizes()
-    return t.run(Plan(name, "avoidance", t.subs, assign.largest_first(sizes, p.nodes), sizes=sizes))
+    t.subs = spread.shares(t.subs, p.nodes, "global")
+    return t.run(Plan("global_spread", "avoidance", t.subs, assign.largest_first(sizes, p.nodes), sizes=sizes))
 
 
-def feedback_spread(sides: Sides, p: Params, order: dict[str, list[str]] | None = None) -> tuple[Run, DataFrame]:
-    """Each row to the sub-bucket that is smallest just then: the same evenness, for one exchange of state a row. Returns the run and the messages."""
-    run = global_spread(sides, p, order, "feedback_spread")
-    messages = run.plan.subs.agg(F.sum("rows").alias("messages"))
-    return run, messages
+def feedback_spread(sides: Sides, p: Params) -> tuple[Run, DataFrame]:
+    """Each row to the node whose part of the row's bucket is the smallest just then, by the rows' own bytes. Returns the run and the messages:
+    a row that is sent changes a size that all other senders should know."""
+    t = Tagged(sides, p)
+    sizes, out = t.sizes(), []
+    for df, side in ((t.left, "l"), (t.right, "r")):
+        keyed = df.filter(F.col("bucket").isNotNull()).select("bucket", relations.row_bytes(df.drop("bucket", "src")).alias("bytes"))
+        out.append(directory.subbuckets(spread.to_smallest(keyed, p.nodes, "bytes").withColumnRenamed("spread", "src"), side, F.col("bytes")))
+    t.subs = out[0].unionAll(out[1])
+    messages = t.subs.agg((F.coalesce(F.sum("rows"), F.lit(0)) * (p.nodes - 1)).alias("messages"))
+    return t.run(Plan("feedback_spread", "avoidance", t.subs, assign.largest_first(sizes, p.nodes), sizes=sizes)), messages
 
 
 def spark_native(sides: Sides, mode: str = "merge") -> DataFrame:
@@ -73,5 +70,3 @@ def spark_native(sides: Sides, mode: str = "merge") -> DataFrame:
     right = sides.right if mode == "aqe" else sides.right.hint(mode)
     return sides.left.join(right, sides.on, sides.how)
 
-
-__all__ = ["directory", "feedback_spread", "global_spread", "overflow", "place", "plain", "spark_native", "static_buckets"]

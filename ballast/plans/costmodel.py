@@ -9,7 +9,7 @@ from __future__ import annotations
 import math
 from types import SimpleNamespace
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..config import Machine
@@ -122,13 +122,28 @@ def savings(evaluated: DataFrame, reference: str = "static") -> DataFrame:
     return evaluated.join(ref, ["sigma", "disk", "network"]).select("method", "sigma", "disk", "network", ((F.col("ref") - F.col("total")) / F.col("ref")).alias("saving"))
 
 
-def worth_moving(sigma: float, m: Machine | None = None) -> bool:
-    m = m or Machine()
-    return total("relocate", sigma, m) < total("static", sigma, m)
+def worth_moving(sizes: dict[int, float], home: dict[int, int], dest: dict[int, int], m: Machine) -> bool:
+    """Whether moving buckets from home to dest saves more time than it takes, by the measured loads in bytes."""
+    before, after = [0.0] * m.nodes, [0.0] * m.nodes
+    for b, size in sizes.items():
+        before[home[b]] += size
+        after[dest[b]] += size
+    return on_measured(before, after, busiest(sizes, home, dest, m.nodes), "relocate", m)["total"] < on_measured(before, before, 0.0, "static", m)["total"]
 
 
-def on_measured(loads_before: list[float], loads_after: list[float], moved: float, method: str, m: Machine = Machine()) -> dict:
-    """The same structure from measured loads in bytes by node: the fullest node before and after, and the bytes that crossed in tuning."""
+def busiest(sizes: dict[int, float], home: dict[int, int], dest: dict[int, int], nodes: int) -> float:
+    """What the node that sends or takes most moves when buckets go from home to dest."""
+    sent, got = [0.0] * nodes, [0.0] * nodes
+    for b, size in sizes.items():
+        if home[b] != dest[b]:
+            sent[home[b]] += size
+            got[dest[b]] += size
+    return max(*sent, *got)
+
+
+def on_measured(loads_before: list[float], loads_after: list[float], busiest: float, method: str, m: Machine = Machine()) -> dict:
+    """The same structure from measured loads in bytes by node: the fullest node before and after, and the bytes that the busiest node sends
+    or takes in tuning."""
     n = max(len(loads_before), 1)
     even = sum(loads_before) / 2 / n  # of one relation
     hot = max(loads_before) / 2
@@ -137,9 +152,7 @@ def on_measured(loads_before: list[float], loads_after: list[float], moved: floa
     cpu = 2 * even / m.tuple_bytes * m.path / m.mips
     io = {"static": 2 * (even + hot), "relocate": 2 * (even + hot)}.get(method, 4 * even) / m.disk
     comm = {"static": 2 * hot + 2 * even * (1 - 2 / n), "relocate": 2 * hot + 2 * even * (1 - 2 / n), "interleave": 4 * even * (1 - 1 / n)}.get(method, 0.0) / m.network
-    tune = 0.0 if method == "static" else max(moved / n / m.disk, moved / n / m.network)
+    tune = 0.0 if method == "static" else max(busiest / m.disk, busiest / m.network)
     out = {"split": max(io, cpu, comm), "tune": tune, "join": 2 * math.ceil(after / m.memory) * fill}
     return out | {"total": sum(out.values())}
 
-
-__all__ = [n for n in globals() if not n.startswith("_") and n not in ("Column", "annotations")]

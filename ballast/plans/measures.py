@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 
@@ -113,6 +113,24 @@ def matrix(subs: DataFrame, nodes: int) -> DataFrame:
     return subs.groupBy("bucket").pivot("src", list(range(nodes))).agg(F.sum("rows")).na.fill(0)
 
 
+def moved_and_kept(subs: DataFrame, home: Column) -> DataFrame:
+    """Of each bucket, rows that lie at its home, rows that lie elsewhere, and how many sub-buckets these are."""
+    away = F.col("src") != home
+    return subs.groupBy("bucket").agg(F.sum(F.when(~away, F.col("rows"))).alias("kept"), F.sum(F.when(away, F.col("rows"))).alias("moved"), F.count_if(away).alias("senders"))
+
+
+def ranks(sizes: DataFrame) -> DataFrame:
+    """Where each bucket's size stands among all: quarter, share below, share up to it. One window over a row a bucket."""
+    by = Window.orderBy("weight")
+    return sizes.select("bucket", "weight", F.ntile(4).over(Window.orderBy("weight", "bucket")).cast("long").alias("quarter"), F.percent_rank().over(by).alias("below"), F.cume_dist().over(by).alias("upto"))
+
+
+def same_rows(a: DataFrame, b: DataFrame) -> DataFrame:
+    """One row: whether both hold the same rows as often."""
+    differ = a.exceptAll(b).unionAll(b.exceptAll(a)).limit(1)
+    return differ.agg((F.count("*") == 0).alias("same"))
+
+
 def hottest(df: DataFrame, k: int, value: str = "rows") -> DataFrame:
     return df.orderBy(F.desc(value), *[c for c in df.columns if c != value][:1]).limit(k)
 

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from dataclasses import replace
 
@@ -9,7 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..config import Machine, Params
-from ..functions import fragments, hashing, spread
+from ..functions import fragments, spread
 from ..operators import assign, combine, directory, joins, place, placement
 from ..sources import relations
 from ..streaming import monitor
@@ -83,6 +84,7 @@ JOINS = {
     "join_local_first_bytes": lambda s, p: methods.local_first(s, replace(p, weight="bytes", weight_mode="both_caps")).result,
     "join_local_first_build": lambda s, p: methods.local_first(s, replace(p, weight_mode="build", family="md5")).result,
     "join_merge_hint": lambda s, p: methods.local_first(s, replace(p, hint="merge")).result,
+    "join_relocate_sampled_gate": lambda s, p: methods.relocate(s, p, sample=0.1).result,
     "join_auto": lambda s, p: methods.auto(s, p, static="hot", hot_sigma=0.8).result,
     "join_auto_model": lambda s, p: methods.auto(s, p, rule="model").result,
     "join_split_hot": lambda s, p: methods.split_hot(s, p, share=0.0002).result,
@@ -96,6 +98,44 @@ for _how in ("semi", "anti"):
     named(f"join_{_how}", lambda spark, d, how=_how: methods.local_first(canon(spark, d, how), P).result.select("k", "o_custkey", "o_orderpriority"))
 
 
+@query
+def join_input_split(spark, d):
+    """Rows start on the node of the file split that they are read from."""
+    split = fragments.input_split(NODES).alias("fragment")
+    left = relations.load(spark, d, "orders").select(F.col("o_orderkey").alias("k"), "o_custkey", "o_orderpriority", split)
+    right = relations.load(spark, d, "lineitem").select(F.col("l_orderkey").alias("k"), "l_linenumber", "l_quantity", "l_extendedprice", split.alias("fragment_r"))
+    return methods.local_first(Sides(left, right, ["k"], src_l=F.col("fragment"), src_r=F.col("fragment_r")), P).result.select(*CANON)
+
+
+@query
+def join_then_group(spark, d):
+    """A grouping by the join's keys that stays at the join's places."""
+    run = methods.local_first(canon(spark, d), P)
+    return joins.then_group(run.placed, ["k"], ["k"], [F.count("*").alias("lines"), F.round(F.sum("l_extendedprice"), 2).alias("price")])
+
+
+@query
+def join_replay(spark, d):
+    """By the placement of an earlier run."""
+    s = canon(spark, d)
+    return methods.replay(s, P, methods.local_first(s, P).plan.dest).result.select(*CANON)
+
+
+named("join_overflow_left", lambda spark, d: baselines.overflow(canon(spark, d, "left"), replace(P, memory=5e5))[0].result.select(*CANON))
+named("join_two_step_full", lambda spark, d: methods.relocate(canon(spark, d, "full"), P, "hot", 0.8, gate=None, faithful=True).result.select(*CANON))
+named("join_local_first_both_caps", lambda spark, d: methods.local_first(canon(spark, d), replace(P, weight_mode="both_caps")).result.select(*CANON))
+
+
+def _by_source(spark, d, how: str, left: str, right: str) -> DataFrame:
+    docs = relations.load(spark, d, "documents", ["doc_id", "source", "lang"])
+    dim = docs.filter(right).groupBy("source").agg(F.count("*").alias("n_docs"))
+    return methods.split_hot(Sides(docs.filter(left).select("doc_id", "source"), dim, ["source"], how), P, 0.1).result.select("source", "doc_id", "n_docs")
+
+
+named("join_split_hot_full", lambda spark, d: _by_source(spark, d, "full", "true", "lang <> 'de'"))
+named("join_split_hot_right", lambda spark, d: _by_source(spark, d, "right", "lang = 'de'", "true"))
+
+
 @query
 def join_residual(spark, d):
     return methods.local_first(canon(spark, d, extra=F.col("l_extendedprice") > F.col("o_custkey") * 30), P).result.select(*CANON)
@@ -110,8 +150,8 @@ def join_composite(spark, d):
 
 @query
 def join_nullsafe(spark, d):
-    left = relations.load(spark, d, "orders").select(F.expr("nullif(o_custkey % 50, 0)").alias("k"), "o_orderkey")
-    right = relations.load(spark, d, "customer").filter("c_custkey < 50").select(F.expr("nullif(c_custkey, 0)").alias("k"), "c_name")
+    left = relations.load(spark, d, "orders").select(F.expr("nullif(o_custkey, 0)").alias("k"), "o_orderkey")
+    right = relations.load(spark, d, "customer").select(F.expr("nullif(c_custkey, 0)").alias("k"), "c_name")
     return methods.local_first(Sides(left, right, ["k"], nullsafe=True), P).result.select("k", "o_orderkey", "c_name")
 
 
@@ -151,6 +191,14 @@ def asof_events(spark, d):
     return joins.asof_join(_events(spark, d, "error", "error"), right, ["user_id"], "error_ts", "click_ts", ["click_id"]).select("user_id", "error_id", "click_id")
 
 
+@query
+def asof_events_cut(spark, d):
+    """The same, dealt by key and week."""
+    right = _events(spark, d, "click", "click").groupBy("user_id", "click_ts").agg(F.max("click_id").alias("click_id"))
+    week = lambda t: F.floor(F.datediff(t, F.lit("2020-01-01")) / 7)
+    return joins.asof_join(_events(spark, d, "error", "error"), right, ["user_id"], "error_ts", "click_ts", ["click_id"], week).select("user_id", "error_id", "click_id")
+
+
 @query
 def interval_events(spark, d):
     j = joins.interval_join(_events(spark, d, "error", "error"), _events(spark, d, "click", "click"), ["user_id"], "error_ts", "click_ts", 86400)
@@ -234,7 +282,8 @@ named("spread_zero", lambda spark, d: _spread_counts(spread.cyclic(_lines_tagged
 named("spread_staggered", lambda spark, d: _spread_counts(spread.cyclic(_lines_tagged(spark, d), NODES, _ORDER, "sender")))
 named("spread_global", lambda spark, d: _spread_counts(spread.global_cyclic(_lines_tagged(spark, d), NODES, _ORDER)))
 named("spread_counter", lambda spark, d: _spread_counts(spread.cyclic(_lines_tagged(spark, d).coalesce(1), NODES, _ORDER, mode="counter")))
-named("spread_hashed", lambda spark, d: _spread_counts(spread.cyclic(_lines_tagged(spark, d), NODES, _ORDER, mode="hashed")))
+_MD5 = lambda: F.conv(F.substring(F.md5(F.concat_ws("/", F.col("k").cast("string"), F.col("l_linenumber").cast("string"))), 1, 8), 16, 10).cast("long")
+named("spread_hashed", lambda spark, d: _spread_counts(spread.cyclic(_lines_tagged(spark, d), NODES, _ORDER, mode="hashed", hashed=_MD5())))
 
 
 @query
@@ -331,16 +380,72 @@ def relocate_loads(spark, d):
 def _packed(spark, d, rule: str) -> DataFrame:
     sizes = {b: s * 200 for b, s in _sizes(supp_sizes(spark, d)).items()}
     units = combine.first_fit_decreasing(sizes, 1e6) if rule == "ffd" else combine.sequential(sizes, 1e6)
-    return spark.createDataFrame([(u, sorted(x), int(sum(sizes[b] for b in x))) for u, x in enumerate(units)], "unit int, buckets array<int>, bytes long")
+    return spark.createDataFrame([(u, ",".join(map(str, sorted(x))), int(sum(sizes[b] for b in x))) for u, x in enumerate(units)], "unit int, members string, bytes long")
 
 
 named("pack_ffd", lambda spark, d: _packed(spark, d, "ffd"))
 named("pack_sequential", lambda spark, d: _packed(spark, d, "sequential").select("unit", "bytes"))
 named("key_cardinality", lambda spark, d: directory.key_cardinality(lineitem(spark, d), ["k"], True))
-named("key_cardinality_approx", lambda spark, d: directory.key_cardinality(lineitem(spark, d), ["k"]))
+
+
+@query
+def key_cardinality_approx(spark, d):
+    """The exact number of keys, and whether the sketch's is within a tenth of it."""
+    near, keys = directory.key_cardinality(lineitem(spark, d), ["k"]).withColumnRenamed("keys", "x"), directory.key_cardinality(lineitem(spark, d), ["k"], True)
+    return keys.crossJoin(near).select("keys", (F.abs(F.col("x") - F.col("keys")) <= F.col("keys") / 10).alias("near"))
+
+
+
 named("hot_keys", lambda spark, d: directory.hot_keys(relations.load(spark, d, "documents"), ["lang"], 0.2))
 
 
+named("bucket_lists", lambda spark, d: combine.lists(directory.build(tagged(spark, d).subs).select("bucket", "weight", placement.home_of(F.col("bucket"), BUCKETS, NODES).alias("node"))).select("node", F.array_join("buckets", ",").alias("buckets")))
+named("moved_and_kept", lambda spark, d: measures.moved_and_kept(tagged(spark, d).subs, placement.home_of(F.col("bucket"), BUCKETS, NODES)))
+named("load_ranks", lambda spark, d: measures.ranks(supp_sizes(spark, d)).select("bucket", "weight", "quarter", *[F.round(c, 9).alias(c) for c in ("below", "upto")]))
+named("semi_filter_keys", lambda spark, d: relations.semi_filter(orders(spark, d), lineitem(spark, d).filter("l_quantity > 45"), ["k"]))
+
+
+@query
+def bloom_filter_keys(spark, d):
+    """Whether the bit map keeps every order that has such a line, and passes few others."""
+    few = lineitem(spark, d).filter("l_quantity > 45")
+    o = orders(spark, d)
+    exact, passed = relations.semi_filter(o, few, ["k"]), relations.bloom_filter(o, few, ["k"], 1 << 22)
+    n = exact.agg(F.count("*").alias("partners"))
+    lost = exact.join(passed.select("k"), "k", "left_anti").agg(F.count("*").alias("lost"))
+    more = passed.agg(F.count("*").alias("passed"))
+    return n.crossJoin(lost).crossJoin(more).select("partners", "lost", (F.col("passed") <= 1.1 * F.col("partners") + 10).alias("few_others"))
+
+
+@query
+def placement_map(spark, d):
+    """A small placement as one literal map, looked up without a join."""
+    return spark.range(BUCKETS).select(F.col("id").cast("int").alias("bucket")).withColumn("node", placement.literal(placement.static_homes(BUCKETS, NODES), F.col("bucket")))
+
+
+@query
+def string_filters(spark, d):
+    url = F.col("url")
+    pages = relations.load(spark, d, "pages", ["url"])
+    return pages.agg(F.count_if(url.like("%.com/%")).alias("com"), F.count_if(url.rlike("[0-9]{2,}")).alias("digits"), F.count_if(url.contains("www")).alias("www"), F.count_if(url.startswith("https")).alias("secure"))
+
+
+@query
+def dates_by_month(spark, d):
+    o = relations.load(spark, d, "orders", ["o_orderdate"])
+    return o.groupBy(F.to_date(F.date_trunc("month", "o_orderdate")).alias("month")).agg(F.count("*").alias("n"), F.min(F.datediff(F.to_date("o_orderdate"), F.lit("1990-01-01"))).cast("long").alias("first_day"))
+
+
+@query
+def same_rows_of_methods(spark, d):
+    """Whether each method's rows are those of Spark's own join, copies counted."""
+    own, out = JOINS["join_native_merge"](canon(spark, d), P).select(*CANON), None
+    for name in ("join_static", "join_relocate_skip", "join_local_first_refuse"):
+        same = measures.same_rows(own, JOINS[name](canon(spark, d), P).select(*CANON)).select(F.lit(name).alias("method"), "same")
+        out = same if out is None else out.unionAll(same)
+    return out
+
+
 # ---- measures ------------------------------------------------------------------------------------------------------------------
 
 
@@ -384,15 +489,16 @@ def flows_excess(spark, d):
 @query
 def packing_fill(spark, d):
     rows = _packed(spark, d, "ffd").select(F.lit(0).alias("node"), "unit", "bytes")
-    return measures.packing(rows, 1e6)
+    return measures.packing(rows, 1e6).select("units", F.round("fill", 9).alias("fill"))
 
 
 @query
 def method_fingerprints(spark, d):
-    """Equal for all methods."""
-    out = None
-    for name in ("join_native_merge", "join_static", "join_interleave_ffd_greedy", "join_relocate_skip", "join_local_first_refuse"):
-        f = measures.fingerprint(JOINS[name](canon(spark, d), P).select(*CANON)).select(F.lit(name).alias("method"), "rows", "xor")
+    """Rows of each method's join, and whether their fingerprint is that of Spark's own join."""
+    of = lambda name: measures.fingerprint(JOINS[name](canon(spark, d), P).select(*CANON))
+    own, out = of("join_native_merge").select(F.struct("rows", "xor", "sum").alias("own")), None
+    for name in ("join_static", "join_interleave_ffd_greedy", "join_relocate_skip", "join_local_first_refuse"):
+        f = of(name).crossJoin(own).select(F.lit(name).alias("method"), "rows", (F.struct("rows", "xor", "sum") == F.col("own")).alias("same"))
         out = f if out is None else out.unionAll(f)
     return out
 
@@ -441,7 +547,8 @@ def model_crossover(spark, d):
 
 @query
 def model_crossover_exact(spark, d):
-    rows = [(a, b, costmodel.crossover(a, b, M)) for a, b in (("relocate", "static"), ("local_first", "static"), ("local_first", "relocate"))]
+    # the next step of 1 / 10,000
+    rows = [(a, b, math.ceil(costmodel.crossover(a, b, M) * 10_000 - 1e-6) / 10_000) for a, b in (("relocate", "static"), ("local_first", "static"), ("local_first", "relocate"))]
     return spark.createDataFrame(rows, "a string, b string, sigma double")
 
 
@@ -479,33 +586,72 @@ named("split_ports", lambda spark, d: network.split_ports(spark, 8, [4, 4]))
 # ---- workloads -----------------------------------------------------------------------------------------------------------------
 
 
-@query
-def w1_measured_sweep(spark, d):
-    """Skew sweep on rows: 64 nodes, 1024 buckets, hot map; for each method the fullest node, the skew after, rows that cross in
-    tuning, and modelled seconds on the measured loads."""
-    p = Params(nodes=64, buckets=1024, family="mod")
+SWEEP = Params(nodes=64, buckets=1024, family="mod")
+
+
+def _swept(spark, d, sigmas, disks=(4e6,), networks=(4e6,)) -> DataFrame:
+    """On rows, 64 nodes and 1,024 buckets, the hot map: for each method the fullest node, the skew after, rows that cross in tuning, and
+    modelled seconds on the measured loads and flows."""
+    p = SWEEP
     t = tagged(spark, d, p)
-    sizes, held = t.sizes(), t.held()
-    local, fallback = assign.prefer_local(sizes, held, p.nodes)
+    sizes, held = t.sizes(), t.held()  # a report: every holder of every bucket
+    total = sum(sizes.values())
+    local, _ = assign.prefer_local(sizes, held, p.nodes)
     even = assign.largest_first(sizes, p.nodes)
+    m = replace(M, memory=max(1.0, total * 200 / 2 / p.nodes / 1.5625))
+    stay, got = [0.0] * p.nodes, [0.0] * p.nodes
+    for b, node in local.items():
+        stay[node] += held.get(b, {}).get(node, 0.0)
+        got[node] += sizes[b]
+    busy_local = max(max(g - s, f - s) for g, s, f in zip(got, stay, t.fragments()))
     out = []
-    m = replace(M, memory=max(1.0, sum(sizes.values()) * 200 / 2 / p.nodes / 1.5625))
-    for sigma in (0.1, 0.2, 0.3, 0.4, 0.5, 0.6, 0.7, 0.8, 0.9, 1.0):
+    for sigma in sigmas:
         home = placement.static_homes(p.buckets, p.nodes, "hot", sigma)
-        moved, excess = assign.relocate(sizes, home, p.nodes)
-        for name, dest, crossed in (
-            ("static", home, 0.0),
-            ("relocate", moved, sum(sizes[b] for b in excess if moved[b] != home[b])),
-            ("interleave", even, sum(sizes.values()) * (1 - 1 / p.nodes)),
-            ("local_first", local, sum(s - held.get(b, {}).get(local[b], 0.0) for b, s in sizes.items())),
-        ):
-            before, loads = [0.0] * p.nodes, [0.0] * p.nodes
-            for b, s in sizes.items():
-                before[home[b]] += s * 200
-                loads[dest[b]] += s
-            seconds = costmodel.on_measured(before, [x * 200 for x in loads], crossed * 200, name, m)
-            out.append((sigma, name, int(max(loads)), advisor.degree(loads), int(crossed), seconds["total"]))
-    return spark.createDataFrame(out, "sigma double, method string, peak long, sigma_after double, crossed long, seconds double")
+        moved, _ = assign.relocate(sizes, home, p.nodes)
+        before = _loads(sizes, home, p.nodes)
+        gate = advisor.degree(before) < 0.2
+        plans = {
+            "static": ("static", home, 0.0, 0.0),
+            "relocate": ("relocate", moved, sum(s for b, s in sizes.items() if moved[b] != home[b]), costmodel.busiest(sizes, home, moved, p.nodes)),
+            "interleave": ("interleave", even, total * (1 - 1 / p.nodes), total * (1 - 1 / p.nodes) / p.nodes),
+            "local_first": ("local_first", local, total - sum(stay), busy_local),
+        }
+        plans["relocate_gated"] = plans["static" if gate else "relocate"]
+        for name, (formula, dest, crossed, busiest) in plans.items():
+            loads = _loads(sizes, dest, p.nodes)
+            for disk in disks:
+                for net in networks:
+                    seconds = costmodel.on_measured([x * 200 for x in before], [x * 200 for x in loads], busiest * 200, formula, replace(m, disk=disk, network=net))["total"]
+                    out.append((sigma, name, disk, net, int(max(loads)), round(advisor.degree(loads), 6), int(crossed), round(seconds, 9)))
+    return spark.createDataFrame(out, "sigma double, method string, disk double, network double, peak long, sigma_after double, crossed long, seconds double")
+
+
+def _loads(sizes: dict[int, float], dest: dict[int, int], nodes: int) -> list[float]:
+    out = [0.0] * nodes
+    for b, s in sizes.items():
+        out[dest[b]] += s
+    return out
+
+
+named("w1_measured_sweep", lambda spark, d: _swept(spark, d, [i / 10 for i in range(1, 11)]).drop("disk", "network"))
+named("w2_measured_disk", lambda spark, d: _swept(spark, d, [0.8], disks=RATES).select("method", "disk", "network", "seconds"))
+named("w3_measured_net", lambda spark, d: _swept(spark, d, [0.8], networks=RATES).select("method", "disk", "network", "seconds"))
+
+
+@query
+def w1_joins(spark, d):
+    """The sweep's joins themselves: rows and prices of each method at each skew degree. Interleaving and local first have no static map, so
+    one join of each stands for all degrees."""
+    s, out, degrees = canon(spark, d, nodes=SWEEP.nodes), None, (0.1, 0.45, 0.8, 1.0)
+    add = lambda out, df: df if out is None else out.unionAll(df)
+    digest = lambda df: df.agg(F.count("*").alias("rows"), F.round(F.sum("l_extendedprice"), 2).alias("price"))
+    for sigma in degrees:
+        for name, gate in (("relocate", None), ("relocate_gated", "threshold")):
+            out = add(out, digest(methods.relocate(s, SWEEP, "hot", sigma, gate=gate).result).select(F.lit(sigma).alias("sigma"), F.lit(name).alias("method"), "rows", "price"))
+        out = add(out, digest(baselines.static_buckets(s, SWEEP, "hot", sigma).result).select(F.lit(sigma).alias("sigma"), F.lit("static").alias("method"), "rows", "price"))
+    for name, run in (("interleave", methods.interleave), ("local_first", methods.local_first)):
+        out = add(out, digest(run(s, SWEEP).result).select(F.explode(F.array(*[F.lit(x) for x in degrees])).alias("sigma"), F.lit(name).alias("method"), "rows", "price"))
+    return out
 
 
 @query
@@ -519,31 +665,6 @@ def w1_static_sweep(spark, d):
     return out
 
 
-def _measured(spark, d, disks, networks) -> DataFrame:
-    p = Params(nodes=64, buckets=1024, family="mod")
-    t = tagged(spark, d, p)
-    sizes, held = t.sizes(), t.held()
-    home = placement.static_homes(p.buckets, p.nodes, "hot", 0.8)
-    moved, excess = assign.relocate(sizes, home, p.nodes)
-    local, _ = assign.prefer_local(sizes, held, p.nodes)
-    even = assign.largest_first(sizes, p.nodes)
-    memory = max(1.0, sum(sizes.values()) * 200 / 2 / p.nodes / 1.5625)
-    load_of = lambda dest: [200 * sum(s for b, s in sizes.items() if dest[b] == n) for n in range(p.nodes)]
-    plans = [("static", home, 0.0), ("relocate", moved, sum(sizes[b] for b in excess)), ("interleave", even, sum(sizes.values()) * (1 - 1 / p.nodes)), ("local_first", local, sum(s - held.get(b, {}).get(local[b], 0.0) for b, s in sizes.items()))]
-    before = load_of(home)
-    rows = []
-    for name, dest, crossed in plans:
-        after = load_of(dest)
-        for disk in disks:
-            for net in networks:
-                rows.append((name, disk, net, costmodel.on_measured(before, after, crossed * 200, name, replace(M, memory=memory, disk=disk, network=net))["total"]))
-    return spark.createDataFrame(rows, "method string, disk double, network double, seconds double")
-
-
-named("w2_measured_disk", lambda spark, d: _measured(spark, d, RATES, (4e6,)))
-named("w3_measured_net", lambda spark, d: _measured(spark, d, (4e6,), RATES))
-
-
 @query
 def w4_equal_pair(spark, d):
     o = relations.load(spark, d, "orders")
@@ -556,10 +677,22 @@ def w5_after_filter(spark, d):
     return methods.relocate(Sides(orders(spark, d), lines, ["k"]), P).result.select(*CANON)
 
 
+@query
+def w5_uneven_fragments(spark, d):
+    """What a selection by date leaves where fragments are ranges of dates: half of the nodes hold all of lineitem's rows."""
+    lines = relations.load(spark, d, "lineitem")
+    day = F.expr("datediff(l_shipdate, DATE '1990-01-01')")
+    span = lines.agg(F.min("l_shipdate").alias("lo"), F.max("l_shipdate").alias("hi"), F.min(day).alias("first"), F.max(day).alias("last")).first()
+    rows = relations.reduce(lines.withColumn("src", F.least(F.lit(NODES - 1), F.floor((day - span["first"]) * NODES / (span["last"] - span["first"] + 1))).cast("int")), predicate=F.col("l_shipdate") < F.lit(span["lo"] + (span["hi"] - span["lo"]) / 2))
+    rows = rows.select(F.col("l_orderkey").alias("k"), "l_linenumber", "l_quantity", "l_extendedprice", F.col("src").alias("fragment"))
+    run = methods.auto(Sides(orders(spark, d), rows, ["k"], src_l=fragments.even(F.col("k"), NODES), src_r=F.col("fragment")), P, static="hot", hot_sigma=0.8)
+    return run.result.select(*CANON)
+
+
 @query
 def w6_overflow_docs(spark, d):
     docs = relations.load(spark, d, "documents", ["doc_id", "n_chars"])
-    run, _ = baselines.overflow(Sides(docs, relations.load(spark, d, "labels"), ["doc_id"]), replace(P, memory=1000))
+    run, _ = baselines.overflow(Sides(docs, relations.load(spark, d, "labels"), ["doc_id"]), replace(P, memory=2e4))
     return run.result.select("doc_id", "n_chars", "quality", "toxic")
 
 
@@ -627,7 +760,7 @@ def w10_events(spark, d):
 
 @query
 def w11_chain(spark, d):
-    return joins.then_group(_chained(spark, d), ["r_name", "n_name"], [F.round(F.sum("l_extendedprice"), 2).alias("revenue"), F.count("*").alias("n")])
+    return _chained(spark, d).groupBy("r_name", "n_name").agg(F.round(F.sum("l_extendedprice"), 2).alias("revenue"), F.count("*").alias("n"))
 
 
 @query
@@ -638,6 +771,24 @@ def w12_small(spark, d):
     return methods.local_first(Sides(s, n, ["nk"]), replace(P, nodes=few)).result.select("nk", "s_suppkey", "n_name")
 
 
+@query
+def w12_concurrent(spark, d):
+    """Two joins at once, each on its own part of the nodes and in its own scheduling pool."""
+    from concurrent.futures import ThreadPoolExecutor
+
+    n = relations.load(spark, d, "nation").select(F.col("n_nationkey").alias("nk"), "n_name")
+    sides = {"supplier": relations.load(spark, d, "supplier").select(F.col("s_nationkey").alias("nk")), "customer": relations.load(spark, d, "customer").select(F.col("c_nationkey").alias("nk"))}
+
+    def one(name: str) -> list:
+        spark.sparkContext.setLocalProperty("spark.scheduler.pool", name)
+        run = methods.local_first(Sides(sides[name], n, ["nk"]), replace(P, nodes=NODES // 2))
+        return [(name, r["n_name"], r["n"]) for r in run.result.groupBy("n_name").agg(F.count("*").alias("n")).collect()]  # a row a nation
+
+    with ThreadPoolExecutor(2) as both:
+        rows = [r for part in both.map(one, sides) for r in part]
+    return spark.createDataFrame(rows, "query string, n_name string, n long")
+
+
 @query
 def w13_buckets(spark, d):
     """The fullest node by number of buckets: homes by ranges of buckets."""
@@ -656,7 +807,8 @@ def w13_peaks(spark, d):
     supp = relations.load(spark, d, "supplier", ["s_suppkey", "s_name"])
     rows = []
     for p in (8, 32, 128, 512):
-        t = methods.Tagged(Sides(lines, supp, ["s_suppkey"]), Params(nodes=NODES, buckets=p))
+        own = fragments.even(F.col("l_orderkey") * 7 + F.col("l_linenumber"), NODES)
+        t = methods.Tagged(Sides(lines, supp, ["s_suppkey"], src_l=own, src_r=fragments.even(F.col("s_suppkey"), NODES)), Params(nodes=NODES, buckets=p, family="mod"))
         sizes = t.sizes()
         for name, dest in (("static", placement.static_homes(p, NODES)), ("largest_first", assign.largest_first(sizes, NODES)), ("sorted_deal", assign.sorted_deal(sizes, NODES)), ("local_first", assign.prefer_local(sizes, t.held(), NODES)[0])):
             loads = [0.0] * NODES
@@ -731,9 +883,15 @@ def events_load_session(spark, d):
     return s.groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("rows").alias("longest"))
 
 
+@query
+def events_decayed(spark, d):
+    """Bucket sizes in which a row counts half after each day, at the bucket's last row."""
+    return monitor.decayed(_batch_events(spark, d), 86400.0).select(F.col("bucket").cast("long").alias("bucket"), F.round("size", 6).alias("size"))
+
+
 @query
 def events_rolling(spark, d):
-    """Rows of the hour before each event, by a range frame."""
+    """Rows of a user in the day before each event, by a range frame."""
     e = _batch_events(spark, d).select("event_id", "user_id", F.expr("unix_seconds(cast(ts as timestamp))").alias("at"))
     w = Window.partitionBy("user_id").orderBy("at").rangeBetween(-86400, 0)
     return e.select("event_id", F.count("*").over(w).alias("rows"))
@@ -745,5 +903,3 @@ def events_json_key(spark, d):
     dim = spark.range(50).select(F.col("id").alias("k"), (F.col("id") * 2).alias("twice"))
     return methods.local_first(Sides(e, dim, ["k"]), P).result.select("k", "event_id", "twice")
 
-
-__all__ = ["QUERIES", "entry", "hashing"]

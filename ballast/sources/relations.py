@@ -40,6 +40,17 @@ def semi_filter(big: DataFrame, small: DataFrame, on: list[str]) -> DataFrame:
     return big.join(small.select(*on).distinct(), on, "left_semi")
 
 
+def bloom_filter(big: DataFrame, small: DataFrame, on: list[str], bits: int = 1 << 24) -> DataFrame:
+    """big's rows that may have a partner: small's keys are marked in a bit map of fixed size, which is broadcast whatever small's size.
+    Some rows without a partner pass, none with one is lost. bits: a multiple of 32,768, some ten times the keys for one in ten to pass."""
+    spot = F.pmod(F.xxhash64(*on), F.lit(bits))
+    marks = small.select(spot.alias("h")).groupBy(F.expr("bitmap_bucket_number(h)").alias("__b")).agg(F.expr("bitmap_construct_agg(bitmap_bit_position(h))").alias("__map"))
+    at = big.withColumn("__h", spot).withColumn("__b", F.expr("bitmap_bucket_number(__h)")).withColumn("__p", F.expr("bitmap_bit_position(__h)"))
+    met = at.join(F.broadcast(marks), "__b")  # bits / 32,768 rows of 4 KB at most
+    byte = F.conv(F.hex(F.substring("__map", F.floor(F.col("__p") / 8).cast("int") + 1, F.lit(1))), 16, 10).cast("int")
+    return met.filter(F.getbit(byte, F.pmod("__p", F.lit(8)).cast("int")) == 1).select(*big.columns)
+
+
 def sample(df: DataFrame, fraction: float, seed: int = 1) -> DataFrame:
     """For estimates of skew only."""
     return df.sample(fraction=fraction, seed=seed)

@@ -37,6 +37,11 @@ def window_skew(loads: DataFrame, nodes: int = 8) -> DataFrame:
     return a.select(F.col("w.start").alias("start"), "hot", "total", (1 - cold / F.col("hot")).alias("sigma"))
 
 
+def late_rows(query) -> int:
+    """Rows that a query has dropped so far because they came later than its watermark allows."""
+    return sum(int(op.numRowsDroppedByWatermark) for p in query.recentProgress for op in p.stateOperators)
+
+
 def sessions(df: DataFrame, gap: str, column: str = "ts", key: str = "user_id") -> DataFrame:
     return df.groupBy(F.session_window(column, gap).alias("w"), key).agg(F.count("*").alias("rows"))
 
@@ -64,7 +69,7 @@ class Retuned:
     def __call__(self, batch: DataFrame, batch_id: int) -> None:
         from ..operators import assign, placement
         from ..plans import advisor
-        from ..plans.methods import Sides, Tagged
+        from ..plans.methods import Plan, Sides, Tagged
 
         t = Tagged(Sides(batch, self.static, self.on), self.p)
         sizes = t.sizes()
@@ -76,7 +81,7 @@ class Retuned:
             dest, _ = assign.relocate(sizes, dest, self.p.nodes)
             self.tuned += 1
         self.dest = dest
-        self.sink(t.joined(dest), batch_id)
+        self.sink(t.run(Plan("retuned", "resolution", t.subs, dest, sizes=sizes)).result, batch_id)
 
 
 def retuned(stream: DataFrame, joiner: Retuned, checkpoint: str):
@@ -90,6 +95,14 @@ def write(df: DataFrame, fmt: str, mode: str, checkpoint: str, name: str | None
     return w.start(path) if path else w.start()
 
 
+def decayed(df: DataFrame, half_life_s: float, column: str = "ts", key: str = "user_id", buckets: int = 64) -> DataFrame:
+    """Bucket sizes in which a row counts half after each half life, at the bucket's last row (batch form)."""
+    at = F.unix_micros(F.col(column).cast("timestamp")) / 1e6
+    rows = df.select(hashing.bucket_of([F.col(key)], buckets, "mod").alias("bucket"), at.alias("at"))
+    last = rows.groupBy("bucket").agg(F.max("at").alias("last"))
+    return rows.join(F.broadcast(last), "bucket").groupBy("bucket").agg(F.sum(F.pow(F.lit(0.5), (F.col("last") - F.col("at")) / half_life_s)).alias("size"))  # a row a bucket
+
+
 def decayed_sizes(df: DataFrame, half_life_s: float = 3600.0, column: str = "ts", key: str = "user_id", buckets: int = 64) -> DataFrame:
     """Bucket sizes in which a row counts half after each half life: state of one number a bucket, by applyInPandasWithState.
 
