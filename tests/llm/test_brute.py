@@ -210,7 +210,7 @@ def test_embeddings(spark, sf):
         if (new == mark).all():
             break
         mark = new
-    for how in (embedding_dedup.Cells(per_cell=32), embedding_dedup.Cells(per_cell=32, visits=None, block=64)):
+    for how in (embedding_dedup.Cells(per_cell=32), embedding_dedup.Cells(per_cell=8, per_block=3, left=64, right=100)):
         got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in embedding_dedup.deduplicated(df, how).collect()}
         assert got == {int(names[i]): (int(hit[i].sum()), int(names[mark[i]])) for i in range(len(names))}
 
@@ -223,8 +223,9 @@ def test_embeddings_without_structure(spark):
     df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<float>")
     u = x.astype(float) / np.linalg.norm(x.astype(float), axis=1)[:, None]
     want = (u @ u.T >= 0.9).sum(axis=1) - 1
-    got = {r["vec_id"]: r["n_links"] for r in embedding_dedup.deduplicated(df).collect()}
-    assert [got[i] for i in range(len(x))] == want.tolist()
+    for how in (embedding_dedup.Cells(), embedding_dedup.Cells(per_cell=2)):  # 31 and 4,000 cells
+        got = {r["vec_id"]: r["n_links"] for r in embedding_dedup.deduplicated(df, how).collect()}
+        assert [got[i] for i in range(len(x))] == want.tolist()
 
 
 def test_katz_query(spark, sf, texts):
