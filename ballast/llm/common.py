@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import atexit
+import gc
+import re
 import shutil
 import tempfile
 import uuid
@@ -40,9 +42,11 @@ _MADE: list[str] = []
 
 
 def work_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; one of our own only where the session names none (local tests)."""
+    """The folder that driver and executors share; one of our own only where the session names none and all runs in one process (local tests)."""
     folder = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not folder:
+        if not re.fullmatch(r"local(\[[^]]*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         app = spark.sparkContext.applicationId
         if app not in _OWN:
             _OWN[app] = "file://" + tempfile.mkdtemp(prefix="ballast-")
@@ -68,6 +72,13 @@ def release(spark: SparkSession) -> int:
     return gone
 
 
+def freed(spark: SparkSession) -> None:
+    """Lets Spark delete the shuffle files of frames that nobody holds any more, which else waits until the driver happens to collect its
+    garbage: for jobs of several large shuffles, one after the other."""
+    gc.collect()
+    spark.sparkContext._jvm.System.gc()
+
+
 def stored(df: DataFrame, label: str, compression: str = "snappy") -> DataFrame:
     """df written as a Parquet table in the shared folder and read again: lineage ends there, and losing an executor loses nothing."""
     spark = df.sparkSession

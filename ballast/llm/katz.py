@@ -3,7 +3,9 @@
 The corpus is stored as chunks: the distinct words of some documents (64-bit hashes, sorted) and their tokens as
 positions in that list. Everything global is a lookup: a chunk sends its distinct keys (words, n-grams or contexts, sorted by
 hash, so that the leading bits name the bucket), one task a bucket adds up what all chunks sent, and the answer goes back in the same
-order, stored by chunk. A key comes once a chunk however often it occurs, so no word, however common, loads one task.
+order. A key comes once a chunk however often it occurs, so no word, however common, loads one task. A chunk sends one row to each bucket
+it has keys for, until in a large corpus a row holds a single key, as in any grouping by key. Answers are stored in some thousand folders at
+most, sorted by chunk within, so that a task reads the row groups of its chunk.
 
 Order 1: counts of words. For each further order: counts of n-grams, then per context the number of tokens, the discounted
 count and the lower-order probability of the words seen after it, each n-gram being told by the one chunk that owns it. A token's
@@ -26,7 +28,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import made, stored, work_dir
+from .common import freed, made, stored, work_dir
 from .token_files import _store, decode_ranks, encode_ranks
 from .wordhash import mix, word_hashes
 
@@ -35,12 +37,14 @@ END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 
 @dataclass(frozen=True)
 class Katz:
-    """order: of the n-grams. cutoff: counts over it are not discounted. chunk: tokens. bucket: keys a task adds up, about. least: see above."""
+    """order: of the n-grams. cutoff: counts over it are not discounted. chunk: tokens. bucket: keys a task adds up, about. folders: of
+    answers at most. least: see above."""
 
-    order: int = 2
+    order: int = 3
     cutoff: int = 5
     chunk: int = 2_000_000
     bucket: int = 2_000_000
+    folders: int = 4_096
     least: float = 0.5
 
 
@@ -163,14 +167,19 @@ def _discounted(counts: np.ndarray, d: np.ndarray) -> np.ndarray:
 class Tables:
     """Answers to lookups, stored by chunk, and what was learned of each order."""
 
-    def __init__(self, corpus: DataFrame, how: Katz, tokens: int):
+    def __init__(self, corpus: DataFrame, how: Katz, tokens: int, held: int):
         self.corpus, self.how, self.spark = corpus, how, corpus.sparkSession
+        self.folders = max(1, min(how.folders, held // 4))
         self.bits = max(1, int(np.ceil(np.log2(max(2, tokens / how.bucket)))) + 1)
         self.paths: dict[str, str] = {}
         self.known: dict = {}
 
     def answers(self) -> Answers:
-        return Answers(dict(self.paths), dict(self.known), self.how)
+        return Answers(dict(self.paths), dict(self.known), self.how, self.folders)
+
+    def rows(self) -> DataFrame:
+        """Chunks, and the folder of each one's answers."""
+        return self.corpus.withColumn("folder", F.pmod(F.xxhash64("chunk"), F.lit(self.folders)).cast("int"))
 
     def lookup(self, name: str, ask, add) -> dict[int, float]:
         """ask(chunk, answers) -> sorted keys and payload arrays; add(keys, payloads, starts) -> answer arrays, told back, and facts
@@ -183,7 +192,7 @@ class Tables:
         def split(batches):
             for b in batches:
                 for row in b.to_pylist():
-                    keys, payload = ask(Chunk(row), answers.of(row["chunk"]))
+                    keys, payload = ask(Chunk(row), answers.of(row["chunk"], row["folder"]))
                     bucket = (keys >> np.uint64(64 - bits)).astype(np.int64)
                     cuts = np.flatnonzero(np.diff(bucket, prepend=-1, append=1 << bits))
                     spans = list(zip(cuts[:-1].tolist(), cuts[1:].tolist()))
@@ -204,13 +213,18 @@ class Tables:
             out += [{"chunk": -1, "bucket": rows[0]["bucket"], "told": None, "fact": int(k), "n": float(v)} for k, v in facts.items()]
             return pa.Table.from_pylist(out, schema=pa.schema([("chunk", pa.int64()), ("bucket", pa.int32()), ("told", pa.list_(pa.binary())), ("fact", pa.int64()), ("n", pa.float64())]))
 
-        asked = self.corpus.mapInArrow(split, kinds)
+        asked = self.rows().mapInArrow(split, kinds)
         told = asked.groupBy("bucket").applyInArrow(reduce, "chunk long, bucket int, told array<binary>, fact long, n double")
         self.paths[name] = path = made(f"{work_dir(self.spark)}/lm-{name}-{uuid.uuid4().hex}")
-        parts = int(self.spark.conf.get("spark.sql.shuffle.partitions"))
-        told.repartition(parts, "chunk").write.partitionBy("chunk").option("compression", "zstd").parquet(path)
-        facts = self.spark.read.schema("fact long, n double, chunk long").parquet(path).filter("chunk = -1")
-        return {r["fact"]: r["n"] for r in facts.groupBy("fact").agg(F.sum("n").alias("n")).collect()}
+        # by a hash, as chunks are numbered by task
+        placed = told.withColumn("folder", F.pmod(F.xxhash64("chunk"), F.lit(self.folders)).cast("int")).repartition(self.folders, "folder")
+        sized = placed.sortWithinPartitions("folder", "chunk", "bucket").write.option("parquet.block.size", 8 << 20).option("compression", "zstd")
+        sized.partitionBy("folder").parquet(path)
+        facts = self.spark.read.schema("chunk long, fact long, n double").parquet(path).filter("chunk = -1")
+        out = {r["fact"]: r["n"] for r in facts.groupBy("fact").agg(F.sum("n").alias("n")).collect()}
+        del asked, told, placed, sized, facts
+        freed(self.spark)
+        return out
 
 
 @dataclass
@@ -220,22 +234,31 @@ class Answers:
     paths: dict[str, str]
     known: dict
     how: Katz
+    folders: int
     chunk: int = 0
+    folder: int = 0
 
-    def of(self, chunk: int) -> Answers:
-        return Answers(self.paths, self.known, self.how, chunk)
+    def of(self, chunk: int, folder: int) -> Answers:
+        return Answers(self.paths, self.known, self.how, self.folders, chunk, folder)
 
     def get(self, name: str, *kinds: str) -> list[np.ndarray]:
+        import pyarrow.compute as pc
         import pyarrow.parquet as pq
 
         fs, top = _store(self.paths[name])
         from pyarrow.fs import FileSelector
 
-        files = sorted(f.path for f in fs.get_file_info(FileSelector(f"{top}/chunk={self.chunk}")) if f.path.endswith(".parquet"))
+        files = sorted(f.path for f in fs.get_file_info(FileSelector(f"{top}/folder={self.folder}")) if f.path.endswith(".parquet"))
         rows = []
         for f in files:
             with fs.open_input_file(f) as source:
-                rows += pq.ParquetFile(source).read(columns=["bucket", "told"]).to_pylist()
+                table = pq.ParquetFile(source)
+                at = table.schema_arrow.names.index("chunk")
+                for k in range(table.num_row_groups):
+                    span = table.metadata.row_group(k).column(at).statistics
+                    if span is None or not span.has_min_max or span.min <= self.chunk <= span.max:
+                        part = table.read_row_group(k, columns=["chunk", "bucket", "told"])
+                        rows += part.filter(pc.equal(part.column("chunk"), self.chunk)).to_pylist()
         rows.sort(key=lambda r: r["bucket"])
         return [np.frombuffer(b"".join(r["told"][i] for r in rows), kind) for i, kind in enumerate(kinds)]
 
@@ -306,8 +329,8 @@ def _add_sums(n: int, inverse: np.ndarray, first: np.ndarray, payload: list):
 
 def fit(docs: DataFrame, train: Column, how: Katz = Katz()) -> Tables:
     corpus = chunks(docs, train, how)
-    tokens = corpus.select(F.sum(F.aggregate("lengths", F.lit(0).cast("long"), lambda s, x: s + x))).first()[0] or 0
-    tables = Tables(corpus, how, tokens)
+    tokens, held = corpus.select(F.coalesce(F.sum(F.aggregate("lengths", F.lit(0).cast("long"), lambda s, x: s + x)), F.lit(0)), F.count("*")).first()
+    tables = Tables(corpus, how, tokens, held)
     for order in range(1, how.order + 1):
         facts = tables.lookup(f"count{order}", _ask_counts(order), _add_counts(order, how.cutoff)) if tokens else {}
         total, types = facts.get(-1, 0.0), facts.get(-2, 0.0)
@@ -332,7 +355,7 @@ def scored(tables: Tables) -> DataFrame:
     def run(batches):
         for b in batches:
             for row in b.to_pylist():
-                c, a = Chunk(row), answers.of(row["chunk"])
+                c, a = Chunk(row), answers.of(row["chunk"], row["folder"])
                 words, inverse = np.unique(c.tokens, return_inverse=True)
                 (counts,) = a.get("count1", "<i8")
                 n, v, docs = a.known[1]["N"], a.known[1]["V"], len(c.lengths)
@@ -342,4 +365,4 @@ def scored(tables: Tables) -> DataFrame:
                 cols = [pa.array(row["doc_ids"], pa.int64()), pa.array(row["trains"], pa.bool_()), pa.array(c.lengths), pa.array(known), pa.array(np.full(docs, int(n))), pa.array(base), pa.array(score)]
                 yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "trains", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
-    return tables.corpus.mapInArrow(run, "doc_id long, trains boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")
+    return tables.rows().mapInArrow(run, "doc_id long, trains boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

@@ -56,7 +56,7 @@ def op5_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op6_katz_scores(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     held_out = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 1
-    scores = katz.scored(katz.fit(docs, ~held_out, katz.Katz(order=2)))
+    scores = katz.scored(katz.fit(docs, ~held_out, katz.Katz(order=3)))
     return scores.select("doc_id", (~F.col("trains")).alias("held_out"), "n_tokens", "n_known", "train_tokens", "base_score", "score")
 
 

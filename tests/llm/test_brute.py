@@ -9,6 +9,7 @@ from collections import Counter, defaultdict
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from ballast.llm import katz, packing, queries, token_files
 from ballast.llm.minhash_dedup import Signer
@@ -156,19 +157,35 @@ def test_packing_query(spark, sf, ids):
 
 
 def test_local_search_empties_bins():
-    # best fit alone leaves bins that exchanges can empty
-    for seed in range(5):
+    """Exchanges use fewer bins than best fit alone on some inputs, keep all pieces, and stop where no exchange is left or none is needed."""
+    from itertools import combinations
+
+    def helps(bins: Counter, room: int) -> bool:
+        for s in bins:
+            for t in bins:
+                if (s == t and bins[s] < 2) or not sum(s) <= sum(t) < room:
+                    continue
+                for out in (g for k in (1, 2) for g in combinations(s, k)):
+                    if any(0 < sum(out) - back <= room - sum(t) for back in (0, *t)):
+                        return True
+        return False
+
+    fewer = 0
+    for seed in range(120):
         rng = np.random.default_rng(seed)
-        counts = Counter(rng.integers(1, 60, 300).tolist())
-        first = packing.best_fit(counts, 100)
-        after = packing.improve(Counter(first), 100)
-        assert sum(after.values()) <= sum(first.values())
+        counts = Counter(rng.integers(8, 40, int(rng.integers(10, 40))).tolist())
+        first = packing.best_fit(counts, 60)
+        after = packing.improve(Counter(first), 60)
+        least = -(-sum(x * n for x, n in counts.items()) // 60)
         total = Counter()
         for p, n in after.items():
-            assert sum(p) <= 100
+            assert sum(p) <= 60
             for x in p:
                 total[x] += n
-        assert total == counts
+        assert total == counts and least <= sum(after.values()) <= sum(first.values())
+        fewer += sum(after.values()) < sum(first.values())
+        assert sum(after.values()) == least or not helps(after, 60)
+    assert fewer >= 5
 
 
 def test_token_file_query(spark, sf, ids):
@@ -228,38 +245,111 @@ def test_embeddings_without_structure(spark):
         assert [got[i] for i in range(len(x))] == want.tolist()
 
 
-def test_katz_query(spark, sf, texts):
+def discounts(counts, cutoff: int) -> dict[int, float]:
+    """Katz's factors by his own formula; where they are not factors, from a straight line through the logarithms of the counts of counts,
+    found by its normal equations."""
+    n = Counter(counts)
+
+    def by_formula(n):
+        if not all(n[r] > 0 for r in range(1, cutoff + 2)):
+            return None
+        common = (cutoff + 1) * n[cutoff + 1] / n[1]
+        out = {r: ((r + 1) * n[r + 1] / (r * n[r]) - common) / (1 - common) if common < 1 else 0 for r in range(1, cutoff + 1)}
+        return out if all(0 < d < 1 for d in out.values()) else None
+
+    if out := by_formula(n):
+        return out
+    if all(n[r] > 0 for r in range(1, cutoff + 2)):
+        x, y = [math.log(r) for r in range(1, cutoff + 2)], [math.log(n[r]) for r in range(1, cutoff + 2)]
+        m = len(x)
+        slope = (m * sum(p * q for p, q in zip(x, y)) - sum(x) * sum(y)) / (m * sum(p * p for p in x) - sum(x) ** 2)
+        level = (sum(y) - slope * sum(x)) / m
+        if out := by_formula({r: math.exp(level + slope * math.log(r)) for r in range(1, cutoff + 2)}):
+            return out
+    cut = min(n[1] / (n[1] + 2 * n[2]), 0.9) if n[1] else 0.1
+    return {r: (r - cut) / r for r in range(1, cutoff + 1)}
+
+
+class BruteKatz:
+    def __init__(self, docs: list[list], order: int, cutoff: int = 5):
+        grams = lambda d, k: zip(*([*([0] * (k - 1)), *d][i:] for i in range(k)))
+        self.counts = {k: Counter(g for d in docs for g in grams(d, k)) for k in range(1, order + 1)}
+        self.d = {k: discounts(c.values(), cutoff) for k, c in self.counts.items()}
+        self.n, self.grams = sum(self.counts[1].values()), grams
+        self.kept = sum(self.cut(1, g) for g in self.counts[1])
+        self.unseen = max(1 - self.kept / self.n, 0.5 / (self.n + 1))
+        self.total, self.held, self.below = ({k: Counter() for k in self.counts} for _ in range(3))
+        for k in range(2, order + 1):
+            for g, c in self.counts[k].items():
+                self.total[k][g[:-1]] += c
+                self.held[k][g[:-1]] += self.cut(k, g)
+                self.below[k][g[:-1]] += self.p(g[1:])
+
+    def cut(self, k, g):
+        c = self.counts[k][g]
+        return c * self.d[k].get(c, 1)
+
+    def p(self, g) -> float:
+        k, h = len(g), g[:-1]
+        if k == 1:
+            return self.cut(1, g) * (1 - self.unseen) / self.kept if g in self.counts[1] else self.unseen
+        if not self.total[k][h]:
+            return self.p(g[1:])
+        left = max(1 - self.held[k][h] / self.total[k][h], 0.5 / (self.total[k][h] + 1))
+        if g in self.counts[k]:
+            return (1 - left) * self.cut(k, g) / self.held[k][h]
+        return left / max(1 - self.below[k][h], 1e-12) * self.p(g[1:])
+
+
+@pytest.mark.parametrize("order", [2, 3])
+def test_katz_query(spark, sf, texts, order):
     docs = {i: [*WORD.findall(t.translate(LOWER)), None] for i, t in texts.items()}
-    train = [i for i in docs if zlib.crc32(str(i).encode()) % 5 != 1]
-    one = Counter(w for i in train for w in docs[i])
-    two = Counter(p for i in train for p in zip([0, *docs[i]], docs[i]))
-    n, v = sum(one.values()), len(one)
-    d1, d2 = (katz._discounts(Counter(c.values()), 5) for c in (one, two))
-    cut = lambda c, d: c * (d[c] if c < len(d) else 1)
-    kept = sum(cut(c, d1) for c in one.values())
-    unseen = max(1 - kept / n, 0.5 / (n + 1))
-    p1 = lambda w: cut(one[w], d1) * (1 - unseen) / kept if w in one else unseen
-    total, held, below = Counter(), Counter(), Counter()
-    for (h, w), c in two.items():
-        total[h] += c
-        held[h] += cut(c, d2)
-        below[h] += p1(w)
-
-    def p2(h, w):
-        if not total[h]:
-            return p1(w)
-        left = max(1 - held[h] / total[h], 0.5 / (total[h] + 1))
-        return (1 - left) * cut(two[h, w], d2) / held[h] if (h, w) in two else left / (1 - below[h]) * p1(w)
-
-    for h in list(total)[:50]:
-        assert sum(p2(h, w) for w in one) + p2(h, "a word never seen") == pytest.approx(1.0, abs=1e-9)
-    got = queries.op6_katz_scores(spark, sf).collect()
+    brute = BruteKatz([d for i, d in docs.items() if zlib.crc32(str(i).encode()) % 5 != 1], order)
+    one, n, v = brute.counts[1], brute.n, len(brute.counts[1])
+    for h in list(brute.total[order])[:30]:
+        assert sum(brute.p((*h, *w)) for w in one) + brute.p((*h, "a word never seen")) == pytest.approx(1.0, abs=1e-9)
+    if order == 3:
+        got = queries.op6_katz_scores(spark, sf).collect()
+    else:
+        held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 1
+        how = katz.Katz(order=order, chunk=10_000, bucket=5_000)  # many chunks, buckets and folders
+        got = katz.scored(katz.fit(spark.read.parquet(f"{sf}/documents.parquet"), ~held, how)).collect()
     assert len(got) == len(docs)
     for r in got:
         d = docs[r["doc_id"]]
-        assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(d), sum(w in one for w in d), n)
-        assert r["base_score"] == pytest.approx(sum(math.log10((one[w] + 0.5) / (n + 0.5 * (v + 1))) for w in d), abs=1e-6)
-        assert r["score"] == pytest.approx(sum(math.log10(p2(h, w)) for h, w in zip([0, *d], d)), abs=1e-6)
+        assert (r["n_tokens"], r["n_known"], r["train_tokens"]) == (len(d), sum((w,) in one for w in d), n)
+        assert r["base_score"] == pytest.approx(sum(math.log10((one[w,] + 0.5) / (n + 0.5 * (v + 1))) for w in d), abs=1e-6)
+        assert r["score"] == pytest.approx(sum(math.log10(brute.p(g)) for g in brute.grams(d, order)), abs=1e-6)
+
+
+def test_discounts():
+    """Against the twin above, on counts that give factors at once, after smoothing, and not at all."""
+    for values in ([1] * 100 + [2] * 40 + [3] * 22 + [4] * 14 + [5] * 10 + [6] * 7 + [40] * 3, [1] * 100 + [2] * 90 + [3] * 30 + [4] * 14 + [5] * 9 + [6] * 5, [1] * 5 + [2] * 5, [7, 9]):
+        found, want = katz._discounts(Counter(values), 5), discounts(values, 5)
+        assert found[1:] == pytest.approx([want[r] for r in range(1, 6)], rel=1e-9)
+
+
+def test_classifier_solves_its_problem():
+    """The descent ends where the duality gap closes, and scores are margins of the very model that was fitted."""
+    from ballast.llm import quality_model as m
+
+    rng = np.random.default_rng(6)
+    rows = [np.unique(rng.integers(0 if i % 3 else 40, 90 if i % 3 else 130, 25)) for i in range(240)]
+    y = np.where(np.arange(240) % 3 == 0, 1.0, -1.0)
+    fit = m.Fit(epochs=400, cost=0.5)
+    scale = m.ratios(rows, y, fit.smooth)
+    w, bias, alpha = m.descend(rows, y, scale, fit)
+    x = np.zeros((240, len(scale)))
+    for i, r in enumerate(rows):
+        x[i, r] = scale[r] / np.linalg.norm(scale[r])
+    most = m.costs(y, fit)
+    assert np.allclose(w, (alpha * y) @ x) and np.isclose(bias, alpha @ y) and (alpha >= 0).all() and (alpha <= most + 1e-12).all()
+    hinge = np.maximum(0, 1 - y * (x @ w + bias))
+    primal = (w @ w + bias**2) / 2 + most @ hinge
+    dual = alpha.sum() - (w @ w + bias**2) / 2
+    assert primal - dual <= 1e-3 * abs(primal)
+    model = m.learn(rows, (y > 0).astype(int), fit)
+    assert model.margin(rows[0]) == pytest.approx(x[0] @ w + bias, abs=1e-9)
 
 
 def test_classifier_held_out(spark):
@@ -271,6 +361,21 @@ def test_classifier_held_out(spark):
     assert sum(p == q for _, p, q in got) >= 0.95 * len(got)
 
 
+def test_mix_comes_near_its_targets(spark):
+    rows = queries.op8_mix_sources(spark, "/root/testdata/sf0.01").collect()
+    docs = {r["doc_id"]: r["source"] for r in spark.read.parquet("/root/testdata/sf0.01/documents.parquet").collect()}
+    taken, target, largest = Counter(), {}, Counter()
+    for r in rows:
+        s = docs[r["doc_id"]]
+        taken[s] += r["taken"]
+        target[s] = r["target"]
+        largest[s] = max(largest[s], r["size"])
+        assert r["taken"] in (0, r["size"], 2 * r["size"], 3 * r["size"])
+    # systematic sampling along sizes is off by a document or two at most
+    assert all(abs(taken[s] - target[s]) <= max(0.02 * target[s], 2 * largest[s]) for s in target)
+    assert abs(sum(target.values()) - sum(r["size"] for r in rows)) < 1
+
+
 def test_main_text_query(spark, sf):
     import html as entities
 

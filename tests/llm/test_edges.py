@@ -163,6 +163,68 @@ def test_html_keeps_all_of_the_region():
     assert html_text.main_text(several).split("\n") == [*lines, "Other", "Short."]
 
 
+def test_html_without_articles():
+    """Where no article is declared, the clusters find the region, and lists of links beside it stay out."""
+    long = "".join(f"<p>{'a long paragraph of the body ' * 8}{k}</p>" for k in range(12))
+    lines = [f"{'a long paragraph of the body ' * 8}{k}" for k in range(12)]
+    links = "<div class=left>" + "".join(f"<div><a href=/{k}>Link number {k}</a></div>" for k in range(30)) + "</div>"
+    page = f"<body>{links}<div id=wrap><h1>Title</h1><div>{long}</div><p>Short end.</p></div>{links}<form><input><label>Mail</label></form></body>"
+    assert html_text.main_text(page).split("\n") == ["Title", *lines, "Short end."]
+    inner = "<body><article><header><h1>Title</h1></header>" + long + "<section id=comments><p>Nice post.</p></section></article><header>Site</header></body>"
+    assert html_text.main_text(inner).split("\n") == ["Title", *lines]
+
+
+@pytest.mark.parametrize("page", ["<b><i>x ", "<div>x", "<ul><li>x", "<p><b>y", "</div></p>x", "<a href=x>y", "<a ", "<!x", "<a b='x"])
+def test_html_takes_linear_time(page):
+    import time
+
+    def seconds(size: int) -> float:
+        began = time.process_time()
+        html_text.main_text(page * (size // len(page)))
+        return time.process_time() - began
+
+    few, many = seconds(50_000), seconds(1_000_000)
+    assert many < 60 * max(few, 0.05)
+
+
+def test_packed_names_do_not_clash(spark):
+    df = spark.createDataFrame([(1, "some text", 1, 2, 3)], "doc_id long, text string, piece int, doc_piece int, IDS int")
+    names = packing.packed_columns(df).columns
+    assert len({x.lower() for x in names}) == len(names) and {"piece", "ids", "sequence_id", "offset"} <= set(names)
+
+
+def test_shared_folder_is_asked_for():
+    from types import SimpleNamespace
+
+    from ballast.llm import common
+
+    context = SimpleNamespace(master="spark://somewhere:7077", getCheckpointDir=lambda: None)
+    with pytest.raises(ValueError, match="spark.checkpoint.dir"):
+        common.work_dir(SimpleNamespace(conf=SimpleNamespace(get=lambda *_: None), sparkContext=context))
+
+
+def test_pipeline_stages(spark, docs, none, tmp_path):
+    """Nulls, empty and very long texts, repeated rows, clashing names and no rows at all, through every stage on its own."""
+    import corpus_pipeline
+
+    folder = str(tmp_path)
+    docs.select("doc_id", "text", "lang", "source", "n_chars").write.parquet(f"{folder}/documents.parquet")
+    spark.createDataFrame([(5, 1, 0), (4, 0, 0), (None, 0, 0), (9, None, 0)], "doc_id long, quality int, toxic int").write.parquet(f"{folder}/labels.parquet")
+    clash = docs.withColumns({"doc_piece": F.lit(1), "length": F.lit("x")})
+    for k, (_, stage) in enumerate(corpus_pipeline.STAGES):
+        out = stage(spark, clash, folder)
+        assert len(set(map(str.lower, out.columns))) == len(out.columns)
+        out.write.parquet(f"{folder}/out-{k}")
+        back = spark.read.parquet(f"{folder}/out-{k}")
+        if k < 4:
+            assert back.columns == clash.columns and back.count() <= 3 * len(ROWS)
+        else:
+            assert back.filter("piece = 0").count() == len(ROWS)
+        assert stage(spark, none, folder).count() == 0
+    kept = {r["doc_id"] for r in spark.read.parquet(f"{folder}/out-2").collect()}
+    assert kept == {1, 2, 3, 4, 5, 9, None}
+
+
 def test_release(spark):
     from ballast.llm import common
 
