@@ -22,7 +22,8 @@ from ..sources import relations
 
 @dataclass
 class Sides:
-    """Two relations and their join; src_l, src_r: the node a row lies on (None: by a hash of the row)."""
+    """Two relations and their join; src_l, src_r: the node a row lies on (None: by a hash of the row). shift: a key column of small numbers
+    that moves a row so many buckets on instead of being hashed, so that the parts of one key never share a bucket."""
 
     left: DataFrame
     right: DataFrame
@@ -32,6 +33,7 @@ class Sides:
     src_r: Column | None = None
     extra: Column | None = None
     nullsafe: bool = False
+    shift: str | None = None
 
 
 @dataclass
@@ -79,7 +81,10 @@ class Tagged:
     def _tag(self, df: DataFrame, src: Column | None) -> DataFrame:
         p, on = self.p, self.sides.on
         keys = [hashing.normal_key(df, k) for k in on]
-        bucket = hashing.bucket_of(keys, p.buckets, p.family, p.seed)
+        hashed = [k for k, name in zip(keys, on) if name != self.sides.shift]
+        bucket = hashing.bucket_of(hashed, p.buckets, p.family, p.seed)
+        if self.sides.shift:
+            bucket = F.pmod(bucket + F.col(self.sides.shift), F.lit(p.buckets)).cast("int")
         if not self.sides.nullsafe:
             whole = F.lit(True)
             for k in keys:
@@ -317,9 +322,9 @@ def split_hot(sides: Sides, p: Params, share: float | None = None) -> Run:
         out = out.withColumn("__at", F.explode(F.sequence(F.lit(0), F.col("__copy") - 1)))
         return out.withColumns({"__salt": grid(F.col("__own"), F.col("__at")).cast("int"), f"{mine}_copied": F.col("__copy") > 1}).drop("__sl", "__sr", "__own", "__at", "__copy")
 
-    left = salted(left, "__sl", "__sr", lambda i, j: i * p.nodes + j).withColumn("__here", F.lit(True))
-    right = salted(right, "__sr", "__sl", lambda j, i: i * p.nodes + j).withColumn("__there", F.lit(True))
-    run = local_first(replace(sides, left=left, right=right, on=[*on, "__salt"]), replace(p, family="xx64"))
+    left = salted(left, "__sl", "__sr", lambda i, j: i * F.coalesce("__sr", F.lit(1)) + j).withColumn("__here", F.lit(True))
+    right = salted(right, "__sr", "__sl", lambda j, i: i * F.coalesce("__sr", F.lit(1)) + j).withColumn("__there", F.lit(True))
+    run = local_first(replace(sides, left=left, right=right, on=[*on, "__salt"], shift="__salt"), replace(p, family="xx64"))
     out = run.result
     if not one_sided:
         lost = (F.col("__there").isNull() & F.col("__sl_copied")) | (F.col("__here").isNull() & F.col("__sr_copied"))

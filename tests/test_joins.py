@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ballast import sqlapi
 from ballast.config import Params
 from ballast.functions import fragments, spread
-from ballast.operators import directory, joins, placement
+from ballast.operators import assign, directory, joins, place, placement
 from ballast.plans import baselines, measures, methods, workloads
 from ballast.plans.methods import Sides, Tagged
 
@@ -24,6 +24,13 @@ METHODS = {
     "relocate": lambda s, p: methods.relocate(s, p, "hot", 0.8, gate=None),
     "local_first": methods.local_first,
     "auto": methods.auto,
+    "two_step": lambda s, p: methods.relocate(s, p, "hot", 0.9, gate=None, faithful=True),
+    "interleave_faithful": lambda s, p: methods.interleave(s, p, faithful=True),
+    "overflow": lambda s, p: baselines.overflow(s, replace(p, memory=1000))[0],
+    "split_hot": lambda s, p: methods.split_hot(s, p, 0.1),
+    "feedback": lambda s, p: baselines.feedback_spread(s, p)[0],
+    "both_caps": lambda s, p: methods.local_first(s, replace(p, weight_mode="both_caps")),
+    "units": lambda s, p: methods.local_first(s, replace(p, memory=1500)),
 }
 
 
@@ -121,6 +128,110 @@ def test_plan_keeps_placement(spark, sf, how):
     assert "Python" not in text and "Arrow" not in text
 
 
+def test_units_are_partitions(spark, sf):
+    """Places by units of memory: more partitions than nodes, none over memory but for single buckets, and one bucket's rows in one of them."""
+    p = replace(P, buckets=64, memory=60_000)
+    run = methods.local_first(workloads.canon(spark, sf, nodes=4), p)
+    units = set(run.plan.units.values())
+    assert len(units) > 4 * p.nodes and run.placed.rdd.getNumPartitions() == len(units)
+    load = Counter()
+    for b, u in run.plan.units.items():
+        load[u] += run.plan.sizes[b] * p.tuple_bytes
+    alone = Counter(run.plan.units.values())
+    assert all(x <= p.memory or alone[u] == 1 for u, x in load.items())
+    places = run.placed.select("k", place.NODE).distinct().groupBy("k").count().filter("count > 1")
+    assert places.count() == 0 and run.result.count() == 6000
+
+
+def test_driver_sees_buckets_not_cells(spark, sf, monkeypatch):
+    """What is collected is bounded by buckets times holders, whatever the nodes."""
+    from pyspark.sql.classic.dataframe import DataFrame
+
+    seen, real = [], DataFrame.collect
+    monkeypatch.setattr(DataFrame, "collect", lambda df: (seen.append(out := real(df)), out)[1])
+    p = Params(nodes=200, buckets=32, holders=4)
+    for method in (methods.local_first, methods.interleave, methods.relocate, baselines.static_buckets):
+        method(workloads.canon(spark, sf, nodes=200), p)
+    assert seen and max(map(len, seen)) <= p.buckets * p.holders
+
+
+def test_split_hot_keys_of_either_side(spark):
+    """Keys hot on the left, on the right and on both, with unmatched rows on each side."""
+    left = spark.createDataFrame([("a", i) for i in range(60)] + [("b", 100 + i) for i in range(2)] + [("c", 200 + i) for i in range(50)] + [("x", 300), (None, 301)], "k string, a int")
+    right = spark.createDataFrame([("a", 1), ("a", 2)] + [("b", 100 + i) for i in range(40)] + [("c", 300 + i) for i in range(30)] + [("y", 400), (None, 401)], "k string, b int")
+    for how in ("inner", "left", "right", "full", "left_semi", "left_anti"):
+        got = methods.split_hot(Sides(left, right, ["k"], how), P, 0.2)
+        assert rows(got.result) == rows(left.join(right, "k", how)), how
+
+
+def test_key_types_of_the_second_hash(spark):
+    left = spark.createDataFrame([(float(k % 10) * (-1 if k == 0 else 1), k) for k in range(40)], "k double, a int")
+    right = spark.createDataFrame([(k, k) for k in range(10)], "k int, b int")
+    run, spilled = baselines.overflow(Sides(left, right, ["k"]), replace(P, memory=500))
+    assert rows(run.result) == rows(left.join(right, "k")) and spilled.filter("passes > 1").count()
+
+
+def test_sampled_gate_and_replay(spark, sf, tmp_path):
+    s = workloads.canon(spark, sf)
+    run = methods.relocate(s, P, sample=0.2)
+    assert run.plan.gated and run.result.count() == 6000
+    first = methods.local_first(s, P)
+    placement.save(first.plan.placement(), str(tmp_path / "placement"))
+    again = methods.replay(s, P, placement.stored(spark, str(tmp_path / "placement")))
+    assert again.plan.dest == first.plan.dest and again.result.count() == 6000
+
+
+def test_group_after_join_stays_in_place(spark, sf):
+    run = methods.local_first(workloads.canon(spark, sf, nodes=4), P)
+    grouped = joins.then_group(run.placed, ["k"], ["k"], [F.count("*").alias("n")])
+    moves = exchanges(grouped)
+    assert moves.count("shufflepartitionidpassthrough") == 2 and "hashpartitioning" not in moves
+    assert grouped.agg(F.sum("n")).first()[0] == 6000
+
+
+def test_retention_by_relation():
+    """What a node keeps stays within the mean of each relation; a bucket that only one relation fills may go."""
+    sides = {0: (8.0, 0.0), 1: (0.0, 8.0), 2: (4.0, 0.0), 3: (0.0, 0.0)}
+    sizes = {b: sum(v) for b, v in sides.items()}
+    kept, excess = assign.retain(sizes, dict.fromkeys(sizes, 0), 2, by_side=sides)
+    assert excess == {0, 1} and kept == {2, 3}
+    dest, _ = assign.prefer_local(sizes, {b: {0: s, 1: 0.0} for b, s in sizes.items()}, 2, by_side=sides)
+    assert set(dest) == set(sizes)
+
+
+def test_feedback_spread_is_even_in_bytes(spark, sf):
+    df = workloads.tagged(spark, sf).right.withColumn("w", (F.col("k") % 90 + 10)).coalesce(1)
+    sizes = spread.to_smallest(df, 4, "w").groupBy("bucket", "spread").agg(F.sum("w").alias("w")).groupBy("bucket").agg((F.max("w") - F.min("w")).alias("gap"))
+    assert sizes.agg(F.max("gap")).first()[0] <= 99
+
+
+def test_shares_follow_from_counts(spark, sf):
+    t = workloads.tagged(spark, sf)
+    for start in ("zero", "sender", "global"):
+        dealt = spread.global_cyclic(t.right, 8, ["k", "l_linenumber"]) if start == "global" else spread.cyclic(t.right, 8, ["k", "l_linenumber"], start)
+        want = directory.subbuckets(dealt.drop("src").withColumnRenamed("spread", "src"), "r").select("bucket", "src", "rows")
+        got = spread.shares(t.subs.filter("side = 'r'"), 8, start).select("bucket", "src", "rows")
+        assert rows(got) == rows(want)
+
+
+def test_asof_by_intervals(spark):
+    left = spark.createDataFrame([(k % 3, t) for k, t in enumerate(range(0, 300, 7))], "k int, t int")
+    right = spark.createDataFrame([(k % 3, u, u * 10) for k, u in enumerate(range(5, 300, 13))], "k int, u int, v int")
+    want = joins.asof_join(left, right, ["k"], "t", "u", ["v"])
+    assert rows(joins.asof_join(left, right, ["k"], "t", "u", ["v"], lambda t: F.floor(t / 20))) == rows(want)
+
+
+def test_model_gate_uses_the_join(spark, sf):
+    """The cost model sees this join's nodes, memory and rows, and moves where that pays."""
+    s = workloads.canon(spark, sf, nodes=8)
+    p = Params(nodes=8, buckets=256, memory=1e5)
+    m = Tagged(s, p).machine()
+    assert (m.nodes, m.rows, m.tuple_bytes, m.memory) == (8, 3750, 200, 1e5)
+    assert not methods.relocate(s, p, "hot", 0.9, gate="model").plan.gated
+    # where every node's load fits memory at once, the model has nothing to gain
+    assert methods.relocate(s, replace(p, memory=1e7), "mod", gate="model").plan.gated
+
+
 def test_spread(spark):
     # three senders hold 5, 4 and 2 rows of one bucket
     df = spark.createDataFrame([(s, 0, i) for s, n in enumerate((5, 4, 2)) for i in range(n)], "src int, bucket int, i int")

@@ -43,6 +43,12 @@ def test_reduce_filter_and_store(spark, sf, tmp_path):
     assert place.node_subset(1e6, 3e5, 8) == 4 and place.node_subset(1, 1e9, 8) == 1
 
 
+def test_bloom_filter(spark):
+    big, small = spark.range(2000), spark.range(0, 2000, 10)
+    kept = {r["id"] for r in relations.bloom_filter(big, small, ["id"], 1 << 16).collect()}
+    assert kept >= set(range(0, 2000, 10)) and len(kept) < 260
+
+
 def test_row_bytes(spark):
     df = spark.createDataFrame([(1, "ab", [1.0, 2.0], True)], "a int, b string, c array<double>, d boolean")
     assert df.select(relations.row_bytes(df)).first()[0] == 4 + 2 + 16 + 1
