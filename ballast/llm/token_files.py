@@ -10,8 +10,8 @@ shards in ascending doc_id order (nulls first). A shard is a run of blocks:
 A document is never divided over blocks. Each attempt of a task writes a file of its own name; the manifest, a table
 that Spark commits, names those that count.
 
-Defined results: a null or empty text is its end id alone; equal doc_ids stand in the order of their ids; an
-empty table gives an empty manifest.
+Defined results: a null or empty text is its end id alone; documents of equal or null doc_ids stand in the order of a hash of their ids, and
+are dealt over shards by it too; an empty table gives an empty manifest.
 """
 
 from __future__ import annotations
@@ -28,6 +28,8 @@ from .tokens import tokenized
 
 HEAD = struct.Struct("<4sIII")
 BLOCK_IDS = 1 << 20
+#: Ids of a shard at most, on average, and at least where the session's partitions would make more shards.
+MOST_IDS, LEAST_IDS = 1 << 26, 1 << 18
 #: For each control byte, the lengths of its four numbers.
 LENGTHS = 1 + ((np.arange(256)[:, None] >> np.array([0, 2, 4, 6])) & 3)
 
@@ -147,8 +149,10 @@ def write(docs: DataFrame, folder: str | None = None, end_id: int = 0, vocabular
             stream.close()
             yield pa.RecordBatch.from_pylist([{"shard": shard, "path": f"{folder}/{name}", "docs": docs_n, "ids": ids_n}], schema=pa.schema([("shard", pa.int32()), ("path", pa.string()), ("docs", pa.int64()), ("ids", pa.int64())]))
 
-    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 1)
-    placed = ids.repartitionByRange(parts, F.col("doc_id").asc_nulls_first()).sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "ids")
+    total = sum(r["n"] for r in listed)
+    parts = max(1, -(-total // MOST_IDS), min(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-total // LEAST_IDS)))
+    order_by = [F.col("doc_id").asc_nulls_first(), F.col("tie")]
+    placed = ids.withColumn("tie", F.xxhash64("ids")).repartitionByRange(parts, *order_by).sortWithinPartitions(*order_by).drop("tie")
     return stored(placed.mapInArrow(save, "shard int, path string, docs long, ids long"), "manifest")
 
 
