@@ -22,7 +22,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import ident, packed, words
+from .common import ident, packed, stored, words
 
 
 @dataclass(frozen=True)
@@ -66,7 +66,8 @@ def mix_copies(docs: DataFrame, mix: Mix = Mix()) -> DataFrame:
     # a null source and any text get different keys, so that plain equality serves the joins
     df = df.withColumns({"skey": F.coalesce(F.concat(F.lit("s"), "source"), F.lit("")), "class": F.floor(4 * F.sqrt(F.col("size").cast("double"))).cast("long"), "bucket": F.pmod("hash", F.lit(mix.buckets))})
     place = ["skey", "class", "bucket"]
-    counts = df.groupBy(*place).agg(F.count("*").alias("n"), F.sum("size").alias("words"), F.first("source").alias("source"))
+    # stored, as it is read three times: a row a source, class and bucket
+    counts = stored(df.groupBy(*place).agg(F.count("*").alias("n"), F.sum("size").alias("words"), F.first("source").alias("source")), "mix-counts")
     by_source = counts.groupBy("skey").agg(F.sum("words").alias("source_size"), F.first("source").alias("source"))
     goal = targets(by_source, mix).withColumn("skey", F.coalesce(F.concat(F.lit("s"), "source"), F.lit(""))).drop("source")
     upto = lambda by, along: F.coalesce(F.sum("n").over(Window.partitionBy(*by).orderBy(along).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
