@@ -41,17 +41,20 @@ def _counters(df: DataFrame, nodes: int, start: str) -> DataFrame:
     return df.mapInArrow(run, StructType([*df.schema.fields, StructField("spread", IntegerType())]))
 
 
-def shares(subs: DataFrame, nodes: int, start: str = "zero", node: int | None = None) -> DataFrame:
+def share(rows: Column, node: Column, nodes: int, first: Column) -> Column:
+    """How many of a sender's rows a node gets when they are dealt in turn from node `first` on."""
+    return F.floor((rows + (nodes - 1) - F.pmod(node - first, F.lit(nodes))) / F.lit(nodes))
+
+
+def shares(subs: DataFrame, nodes: int, start: str = "zero") -> DataFrame:
     """Sub-bucket sizes after cyclic dealing, from those before it (side, bucket, src, rows, bytes): how many of a sender's n rows a
     node gets follows from n alone, so no row is numbered. start: zero, sender, or global (one counter a bucket for all senders).
-    node: of this node only. Bytes are taken in proportion."""
+    Bytes are taken in proportion."""
     if start == "global":
         subs = subs.groupBy("side", "bucket").agg(F.sum("rows").alias("rows"), F.sum("bytes").alias("bytes")).withColumn("src", F.lit(0))
     first = F.col("src") if start == "sender" else F.lit(0)
-    to = F.lit(node) if node is not None else F.explode(F.sequence(F.lit(0), F.lit(nodes - 1)))
-    dealt = subs.withColumn("to", to)
-    n = F.floor((F.col("rows") + (nodes - 1) - F.pmod(F.col("to") - first, F.lit(nodes))) / F.lit(nodes))
-    dealt = dealt.withColumn("n", n).filter("n > 0").groupBy("side", "bucket", F.col("to").alias("src"))
+    dealt = subs.withColumn("to", F.explode(F.sequence(F.lit(0), F.lit(nodes - 1))))
+    dealt = dealt.withColumn("n", share(F.col("rows"), F.col("to"), nodes, first)).filter("n > 0").groupBy("side", "bucket", F.col("to").alias("src"))
     return dealt.agg(F.sum("n").alias("rows"), F.sum(F.round(F.col("bytes") * F.col("n") / F.col("rows"))).cast("long").alias("bytes")).select("side", "bucket", "src", "rows", "bytes")
 
 

@@ -10,7 +10,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field, replace
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..config import Params
@@ -94,11 +94,13 @@ class Tagged:
         src = src if src is not None else F.pmod(F.xxhash64(*plain), F.lit(p.nodes)).cast("int")
         return df.withColumns({"bucket": bucket, "src": src})
 
-    def totals(self) -> dict[str, dict[str, dict[int, float]]]:
-        """By measure (rows, bytes) and side, the size of every bucket: summed before the driver sees it, 2 * buckets rows."""
+    def totals(self, **more: Column) -> dict[str, dict[str, dict[int, float]]]:
+        """By measure (rows, bytes, and more sums over sub-buckets) and side, the size of every bucket: summed before the driver sees it, 2 *
+        buckets rows."""
         if self._totals is None:
-            out = {m: {s: dict.fromkeys(range(self.p.buckets), 0.0) for s in "lr"} for m in ("rows", "bytes")}
-            for r in self.subs.groupBy("side", "bucket").agg(F.sum("rows").alias("rows"), F.sum("bytes").alias("bytes")).collect():
+            out = {m: {s: dict.fromkeys(range(self.p.buckets), 0.0) for s in "lr"} for m in ("rows", "bytes", *more)}
+            sums = [F.sum(c).alias(m) for m, c in {"rows": F.col("rows"), "bytes": F.col("bytes"), **more}.items()]
+            for r in self.subs.groupBy("side", "bucket").agg(*sums).collect():
                 for m in out:
                     out[m][r["side"]][r["bucket"]] = float(r[m])
             self._totals = out
@@ -116,13 +118,21 @@ class Tagged:
         return {b: (of["l"][b], of["r"][b]) for b in range(self.p.buckets)} if self.p.weight_mode == "both_caps" else None
 
     def held(self, most: int | None = None) -> dict[int, dict[int, float]]:
-        """What the nodes that hold most of a bucket have of it: `most` rows a bucket (None: all nodes, for reports)."""
-        p = self.p
-        on_nodes = self.subs.withColumn("src", F.pmod("src", F.lit(p.nodes)))
-        found = assign.candidates(on_nodes, most, p.weight) if most and most < p.nodes else on_nodes.groupBy("bucket", "src").agg(F.sum(p.weight).alias(p.weight))
+        """What the nodes that hold most of a bucket have of it: `most` rows a bucket (None: all nodes, for reports). The same rows carry the
+        buckets' totals, so one scan of the keys tells both."""
+        p, sums = self.p, [f"{m}_{s}" for m in ("rows", "bytes") for s in "lr"]
+        parts = [F.coalesce(F.sum(F.when(F.col("side") == c[-1], F.col(c[:-2]))), F.lit(0)).alias(c) for c in sums]
+        cells = self.subs.groupBy("bucket", F.pmod("src", F.lit(p.nodes)).alias("src")).agg(*parts)
+        whole = Window.partitionBy("bucket")
+        size = F.col(f"{p.weight}_l") + F.col(f"{p.weight}_r")
+        cells = cells.select("bucket", "src", size.alias("x"), F.row_number().over(whole.orderBy(F.desc(size), "src")).alias("place"), *[F.sum(c).over(whole).alias(c) for c in sums])
         out: dict[int, dict[int, float]] = {}
-        for r in found.collect():
-            out.setdefault(r["bucket"], {})[r["src"]] = float(r[p.weight])
+        totals = {m: {s: dict.fromkeys(range(p.buckets), 0.0) for s in "lr"} for m in ("rows", "bytes")}
+        for r in cells.filter(F.col("place") <= (most or p.nodes)).collect():
+            out.setdefault(r["bucket"], {})[r["src"]] = float(r["x"])
+            for c in sums:
+                totals[c[:-2]][c[-1]][r["bucket"]] = float(r[c])
+        self._totals = totals
         return out
 
     def fragments(self) -> list[float]:
@@ -180,12 +190,12 @@ def interleave(sides: Sides, p: Params, assign_rule: str = "largest_first", size
     faithful runs the first move too; else its destinations are only measured, as a shuffle that the second one undoes gains nothing."""
     t = Tagged(sides, p)
     order = order or {}
-    true, before = t.sizes(), t.subs
-    t.subs = spread.shares(before, p.nodes, start)
-    guess = true
-    if sizes == "local":
-        mine = spread.shares(before, p.nodes, start, node=0).groupBy("bucket").agg(F.sum(p.weight).alias("x"))
-        guess = dict.fromkeys(range(p.buckets), 0.0) | {r["bucket"]: float(r["x"]) * p.nodes for r in mine.collect()}
+    # what the first node gets of a sender's rows, scaled to all nodes, in the same scan as the sizes
+    got = spread.share(F.col("rows"), F.lit(0), p.nodes, F.col("src") if start == "sender" else F.lit(0))
+    totals = t.totals(guess=F.col(p.weight) * got / F.col("rows") * p.nodes)
+    true = t.sizes()
+    t.subs = spread.shares(t.subs, p.nodes, start)
+    guess = {b: totals["guess"]["l"][b] + totals["guess"]["r"][b] for b in true} if sizes == "local" else true
     if faithful:
         for name in ("left", "right"):
             df = getattr(t, name)
@@ -260,8 +270,9 @@ def relocate(sides: Sides, p: Params, static: str = "mod", hot_sigma: float = 0.
 def local_first(sides: Sides, p: Params, close_rule: str = "refuse", topk: int | None = None) -> Run:
     """Nothing moves until sizes are known; each bucket goes to the open node that holds most of it, so a row crosses once at most."""
     t = Tagged(sides, p)
+    held = t.held(topk or p.holders)
     sizes = t.sizes()
-    dest, fallback = assign.prefer_local(sizes, t.held(topk or p.holders), p.nodes, close_rule, by_side=t.by_side())
+    dest, fallback = assign.prefer_local(sizes, held, p.nodes, close_rule, by_side=t.by_side())
     return t.run(Plan("local_first", "avoidance", t.subs, dest, fallback=fallback, sizes=sizes))
 
 
