@@ -22,7 +22,7 @@ from ..sources import relations
 
 @dataclass
 class Sides:
-    """Two relations and their join; src_l, src_r: the node a row lies on (None: by a hash of the row). shift: a key column of small numbers
+    """Two relations and their join; src_l, src_r: the node a row lies on (None: the number of the task that reads it). shift: a key column of small numbers
     that moves a row so many buckets on instead of being hashed, so that the parts of one key never share a bucket."""
 
     left: DataFrame
@@ -90,8 +90,8 @@ class Tagged:
             for k in keys:
                 whole = whole & k.isNotNull()
             bucket = F.when(whole, bucket)
-        plain = [F.col(f"`{c}`") for c, t in df.dtypes if not t.startswith("map")]
-        src = src if src is not None else F.pmod(F.xxhash64(*plain), F.lit(p.nodes)).cast("int")
+        # the task that reads a row stands for its node, so that sizes are told by a scan of the keys alone
+        src = src if src is not None else F.pmod(F.spark_partition_id(), F.lit(p.nodes)).cast("int")
         return df.withColumns({"bucket": bucket, "src": src})
 
     def totals(self, **more: Column) -> dict[str, dict[str, dict[int, float]]]:

@@ -232,6 +232,14 @@ def test_model_gate_uses_the_join(spark, sf):
     assert methods.relocate(s, replace(p, memory=1e7), "mod", gate="model").plan.gated
 
 
+def test_sizes_come_from_the_keys_alone(spark, sf):
+    from ballast.sources import relations
+
+    left, right = relations.load(spark, sf, "orders").withColumnRenamed("o_orderkey", "k"), relations.load(spark, sf, "lineitem").withColumnRenamed("l_orderkey", "k")
+    text = Tagged(Sides(left, right, ["k"]), P).subs._jdf.queryExecution().executedPlan().toString()
+    assert re.findall(r"ReadSchema: struct<([^>]*)>", text) == ["o_orderkey:bigint", "l_orderkey:bigint"]
+
+
 def test_spread(spark):
     # three senders hold 5, 4 and 2 rows of one bucket
     df = spark.createDataFrame([(s, 0, i) for s, n in enumerate((5, 4, 2)) for i in range(n)], "src int, bucket int, i int")
