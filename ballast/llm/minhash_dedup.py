@@ -46,7 +46,7 @@ class Near:
     star: int = 4_096
     small: int = 16
     block: int = 1_024
-    load: int = 1_000_000
+    load: int = 500_000
 
     def shape(self) -> tuple[int, int]:
         """Bands and rows."""
@@ -189,7 +189,7 @@ def common(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
     flat = out.reshape(-1)
     lo = 0
     while lo < len(mine):
-        hi = max(lo + 1, int(np.searchsorted(meet, (meet[lo - 1] if lo else 0) + 4_000_000, "right")))
+        hi = max(lo + 1, int(np.searchsorted(meet, (meet[lo - 1] if lo else 0) + 500_000, "right")))
         k, times = mine[lo:hi], fb[a[mine[lo:hi]]]
         step = np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)
         flat += np.bincount(np.repeat(row[k], times) * m + col[np.repeat(start[a[k]], times) + step], minlength=n * m)

@@ -22,7 +22,7 @@ from collections import Counter, defaultdict
 from heapq import heapify, heappop, heappush
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -180,8 +180,6 @@ def cut(docs: DataFrame, capacity: int, end_id: int, keep: list[str], vocabulary
 
     Only documents over the capacity are cut, and their first piece takes what the others, all full, leave. Task numbers are unique
     within one table that has been written; a task that runs again writes all its rows anew."""
-    import pyarrow as pa
-
     path, df = vocabulary or default_vocabulary(), with_text(docs, keep)
     names = ["row", "piece", "start", "length", "ids", "part", "number"]
     kind = df.selectExpr("row", "0 as piece", "0L as start", "0L as length", "cast('' as binary) as ids", "0 as part", "0L as number").schema
@@ -223,15 +221,14 @@ def pack(docs: DataFrame, capacity: int = 1024, end_id: int = 2, keep: list[str]
         before = F.broadcast(before)
     ranked = pieces.join(before, ["part", "length"]).withColumn("rank", F.col("before") + F.col("number"))
 
-    @F.pandas_udf("sequence_id long, offset long")
-    def place(length: pd.Series, rank: pd.Series) -> pd.DataFrame:
-        at = shared.value
+    @F.arrow_udf("sequence_id long, offset long")
+    def place(length: pa.Array, rank: pa.Array) -> pa.Array:
+        at, length, rank = shared.value, length.to_numpy(zero_copy_only=False), rank.to_numpy(zero_copy_only=False)
         # ranks of a length are dealt from 0 on without a gap
         base = np.cumsum(at[:, 2] - at[:, 1]) - (at[:, 2] - at[:, 1]) - at[:, 1]
-        start = dict(zip(at[::-1, 0].tolist(), base[::-1].tolist()))
-        flat = length.map(start).to_numpy(dtype=np.int64) + rank.to_numpy(dtype=np.int64)
+        flat = base[np.searchsorted(at[:, 0], length)] + rank
         k = np.searchsorted(base + at[:, 1], flat, "right") - 1
-        return pd.DataFrame({"sequence_id": at[k, 3] + rank.to_numpy() - at[k, 1], "offset": at[k, 4]})
+        return pa.StructArray.from_arrays([pa.array(at[k, 3] + rank - at[k, 1]), pa.array(at[k, 4])], names=["sequence_id", "offset"])
 
     placed = ranked.withColumn("place", place("length", "rank"))
     return placed.select("row", "piece", "start", "length", "ids", "place.sequence_id", "place.offset")

@@ -69,7 +69,7 @@ _KNOWN: dict[str, int] = {}
 
 def _hashed(grams: set[str]) -> list[int]:
     known, out, mask = _KNOWN, [], (1 << BITS) - 1
-    if len(known) > 400_000:
+    if len(known) > 200_000:
         known.clear()
     for g in grams:
         h = known.get(g)
@@ -209,5 +209,6 @@ def scored(docs: DataFrame, model: Model, keep: list[str] | None = None) -> Data
             for at in range(0, b.num_rows, 256):
                 part = b.slice(at, 256)
                 yield pa.RecordBatch.from_arrays([part.column(0), pa.array(shared.value.scores(part.column(1).to_pylist()))], names=["row", "score"])
+        _KNOWN.clear()  # the worker lives on, and later stages need its memory
 
     return df.mapInArrow(run, df.select("row", F.lit(0.0).alias("score")).schema)

@@ -308,7 +308,7 @@ def test_katz_query(spark, sf, texts, order):
     one, n, v = brute.counts[1], brute.n, len(brute.counts[1])
     for h in list(brute.total[order])[:30]:
         assert sum(brute.p((*h, *w)) for w in one) + brute.p((*h, "a word never seen")) == pytest.approx(1.0, abs=1e-9)
-    if order == 3:
+    if order == 2:
         got = queries.op6_katz_scores(spark, sf).collect()
     else:
         held = F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 1
