@@ -5,11 +5,12 @@ shapes) are hashed, scaled by the classes' log-count ratios, and a linear model
 descent. Margins become scores from 0 to 1 by a logistic curve fitted on margins of a part of the
 sample that the first fit leaves out.
 
-The fit takes a bounded sample of labelled rows (Fit.rows of each class, by a hash of the id) to one place;
+The fit takes a bounded sample of labelled rows (Fit.rows of each class, by a hash of the id, with Fit.size bytes of text at most) to one place;
 scoring covers all rows.
 
 Defined results: null and empty texts have no n-grams, and get the score of the bias; rows with null ids or labels teach nothing;
-equal texts get equal scores; without rows of both classes every score is the share of class 1 (0.5 without any).
+rows of an id teach once for each of its labels and texts, however often they are repeated; equal texts get equal
+scores; without rows of both classes every score is the share of class 1 (0.5 without any).
 """
 
 from __future__ import annotations
@@ -22,7 +23,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ident
+from .common import ident, stored
 
 LOWER, UPPER, DIGIT = re.compile(r"[^\W\d_A-Z]+"), re.compile(r"[A-Z]+"), re.compile(r"[0-9]+")
 BITS = 18
@@ -30,9 +31,11 @@ BITS = 18
 
 @dataclass(frozen=True)
 class Fit:
-    """rows: most labelled rows of each class. cost: of the hinge loss. epochs: passes of the descent. smooth: added to counts."""
+    """rows: most labelled rows of each class. size: most bytes of their texts in both; a class has one row at least. cost: of the hinge loss.
+    epochs: passes of the descent. smooth: added to counts."""
 
     rows: int = 4000
+    size: int = 64_000_000
     cost: float = 1.0
     epochs: int = 12
     smooth: float = 1.0
@@ -178,22 +181,35 @@ def train(docs: DataFrame, labels: DataFrame, fit: Fit = Fit(), where=None) -> M
     told = labels.select("doc_id", "quality").filter(F.col("doc_id").isNotNull() & F.col("quality").isin(0, 1))
     if where is not None:
         told = told.filter(where)
+    told = told.distinct()  # repeated labels teach once
     # a bounded sample of ids by hash; it then picks its texts
     pick = None
     for q in (0, 1):
         part = told.filter(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id").limit(fit.rows)
         pick = part if pick is None else pick.unionAll(part)
-    texts = docs.select("doc_id", "text").join(F.broadcast(pick), "doc_id")  # 2 * rows ids at most
+    key = ["doc_id", "quality", "tie"]
+    texts = docs.select("doc_id", "text").join(F.broadcast(pick), "doc_id")  # 2 * rows ids at most, each with any number of rows
+    texts = texts.select(F.col("doc_id").cast("long"), F.col("quality").cast("int"), F.xxhash64("text").alias("tie"), "text")
+    sizes = stored(texts.select(*key, F.coalesce(F.octet_length("text"), F.lit(0)).alias("n")).distinct(), "sizes")
+    chosen = []
+    for q in (0, 1):
+        listed = sizes.filter(F.col("quality") == q).orderBy(F.xxhash64("doc_id"), "doc_id", "tie").limit(fit.rows).collect()
+        upto = np.cumsum([r["n"] for r in listed])
+        chosen += [r[:3] for k, r in enumerate(listed) if not k or upto[k] <= fit.size // 2]
+    taken = F.broadcast(docs.sparkSession.createDataFrame(chosen, "doc_id long, quality int, tie long"))
 
     def run(batches):
         for b in batches:
-            f = [features(t).tolist() for t in b.column(1).to_pylist()]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(f, pa.list_(pa.int32()))], names=["doc_id", "quality", "f"])
-
-    got = texts.select(F.col("doc_id").cast("long"), "text", F.col("quality").cast("int")).mapInArrow(run, "doc_id long, quality int, f array<int>").toArrow()
-    order = np.argsort([(zlib.crc32(str(d).encode()), d) for d in got.column(0).to_pylist()], axis=0)[:, 0] if got.num_rows else []
-    lists, y = got.column(2).to_pylist(), np.array(got.column(1).to_pylist())
-    return learn([np.array(lists[i], dtype=np.int64) for i in order], y[order] if len(y) else y, fit)
+            for at in range(0, b.num_rows, 64):
+                part = b.slice(at, 64)
+                f = [features(t).astype("<i4").tobytes() for t in part.column(3).to_pylist()]
+                yield pa.RecordBatch.from_arrays([*part.columns[:3], pa.array(f, pa.binary())], names=[*key, "f"])
+
+    one = texts.join(taken, key, "left_semi").groupBy(*key).agg(F.first("text").alias("text"))
+    got = one.mapInArrow(run, "doc_id long, quality int, tie long, f binary").toArrow()
+    order = sorted(zip(*[got.column(c).to_pylist() for c in range(3)], range(got.num_rows)), key=lambda r: (zlib.crc32(str(r[0]).encode()), r))
+    lists = [np.frombuffer(got.column(3)[r[3]].as_buffer(), "<i4") for r in order]
+    return learn(lists, np.array([r[1] for r in order]), fit)
 
 
 def scored(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataFrame:

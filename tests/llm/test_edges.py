@@ -58,6 +58,23 @@ def test_classifier(spark, docs, none):
     assert quality_model.scored(docs, flat).select("score").distinct().count() == 1
 
 
+def test_classifier_learns_from_a_bounded_sample(spark, monkeypatch):
+    seen, learn = [], quality_model.learn
+    monkeypatch.setattr(quality_model, "learn", lambda rows, labels, fit: seen.append((len(rows), sum(map(len, rows)))) or learn(rows, labels, fit))
+    docs = spark.range(12).selectExpr("id as doc_id", "concat('w', id, ' some text') as text")
+    labels = spark.range(12).selectExpr("id as doc_id", "int(id % 2) as quality")
+    often = lambda df: df.crossJoin(spark.range(30)).select(*df.columns)
+    # repeated rows and labels teach once
+    one, many = quality_model.train(docs, labels), quality_model.train(often(docs), often(labels))
+    assert (one.weights == many.weights).all() and (one.bias, one.slope, one.shift) == (many.bias, many.slope, many.shift)
+    # an id with more texts than a class may have rows
+    texts = spark.range(40).selectExpr("id % 2 as doc_id", "concat('w', id) as text")
+    quality_model.train(texts, labels, quality_model.Fit(rows=5))
+    # long texts
+    quality_model.train(docs.selectExpr("doc_id", "repeat(concat(text, ' '), 1000) as text"), labels, quality_model.Fit(size=60_000))
+    assert [n for n, _ in seen] == [12, 12, 10, 4]
+
+
 def test_minhash(docs, none):
     got = minhash_dedup.deduplicated(docs).collect()
     assert len(got) == len(ROWS)
