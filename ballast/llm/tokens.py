@@ -33,6 +33,7 @@ class Encoder:
 
         self.model = Tokenizer.from_file(path)
         self.model.encode_special_tokens = True  # names of special tokens in a text are ordinary text
+        self.model.model._resize_cache(0)  # the caches here ask for each piece once, so one inside would be filled and seldom hit
         self.entries, self.young, self.old = entries, {}, {}
         # bytes of each id: a byte-level vocabulary writes each byte as one character
         self.kind = np.dtype("<u2" if self.model.get_vocab_size(with_added_tokens=True) <= 1 << 16 else "<u4")
