@@ -294,3 +294,22 @@ def test_overflow_and_estimates(spark, sf):
     assert t.left.select(even.alias("n")).distinct().count() == 8
     assert placement.static_map(spark, 64, 8, "range").groupBy("dest").count().filter("count <> 8").count() == 0
     assert directory.hot_keys(t.right, ["bucket"], 0.5).count() == 0
+
+
+@pytest.mark.parametrize("how", ["inner", "left", "semi", "anti", "right", "full"])
+def test_broadcast_in_passes(spark, how, monkeypatch):
+    """A right side over the bound is sent a cut at a time, a hot key's rows in pieces; names that both sides have, null keys and -0.0 included."""
+    left = spark.range(60).selectExpr("cast(if(id % 7 = 0, null, id % 11) as int) as k", "if(id % 2 = 0, -0.0D, 0.0D) as z", "id as v")
+    right = spark.range(400).selectExpr("if(id % 9 = 0, null, if(id < 300, 3, id % 23)) as k", "if(id % 3 = 0, -0.0D, 0.0D) as z", "concat('r', id) as v")
+    sent = []
+    hint = type(right).hint
+    monkeypatch.setattr(type(right), "hint", lambda self, name, *a: (sent.append(self), hint(self, name, *a))[1])
+    got = joins.broadcast(left, right, ["k", "z"], how, most=6000)
+    want = left.join(right, ["k", "z"], {"semi": "left_semi", "anti": "left_anti"}.get(how, how))
+    assert got.columns == want.columns and [f.dataType for f in got.schema] == [f.dataType for f in want.schema]
+    assert Counter(map(tuple, got.collect())) == Counter(map(tuple, want.collect()))
+    monkeypatch.undo()
+    if how in ("inner", "left"):
+        most = [f.selectExpr("count(*)").first()[0] for f in sent[1:]]
+        assert len(most) > 6 and max(most) * (8 + 8 + joins.ROW) < 12000
+    assert "BroadcastHashJoin" in baselines.spark_native(Sides(left, right, ["k", "z"]), "broadcast")._jdf.queryExecution().toString()
