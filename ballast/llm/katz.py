@@ -32,6 +32,8 @@ from .common import freed, made, stored, work_dir
 from .token_files import _store, decode_ranks, encode_ranks
 from .wordhash import mix, word_hashes
 
+#: Tokens of a chunk that are worked on at once.
+BLOCK = 1 << 17
 END, START = np.uint64(0x5851F42D4C957F2D), np.uint64(0x14057B7EF767814F)
 
 
@@ -57,6 +59,31 @@ def _open(raw: bytes) -> np.ndarray:
     return np.cumsum(np.frombuffer(raw, np.uint8).reshape(8, -1).T.copy().view("<u8").reshape(-1), dtype=np.uint64)
 
 
+def _distinct(keys: np.ndarray, first: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct keys, and each key's place among them, or where each comes first. As numpy's unique, in half its memory: places
+    take 32 bits, and what is sorted is dropped as soon as it is used."""
+    order = np.argsort(keys, kind="stable").astype(np.int32)
+    ranked = keys[order]
+    new = np.ones(len(keys), dtype=bool)
+    np.not_equal(ranked[1:], ranked[:-1], out=new[1:])
+    found = ranked[new]
+    del ranked
+    if first:
+        return found, order[new]
+    place = np.cumsum(new, dtype=np.int32)
+    place -= 1
+    out = np.empty(len(keys), dtype=np.int32)
+    out[order] = place
+    return found, out
+
+
+def _rows(batches):
+    """A batch's rows one by one, as each is large."""
+    for b in batches:
+        for i in range(b.num_rows):
+            yield b.slice(i, 1).to_pylist()[0]
+
+
 def chunks(docs: DataFrame, train: Column, how: Katz) -> DataFrame:
     """The stored corpus: chunk, words, control and data (tokens, in rank code), and for each document its id, tokens and whether it trains."""
     import pyarrow as pa
@@ -66,7 +93,10 @@ def chunks(docs: DataFrame, train: Column, how: Katz) -> DataFrame:
 
     def shut(part: int, k: int, hashes: list, ids: list, lengths: list, trains: list):
         h = np.concatenate(hashes)
-        words, inverse, counts = np.unique(h, return_inverse=True, return_counts=True)
+        hashes.clear()
+        words, inverse = _distinct(h)
+        del h
+        counts = np.bincount(inverse, minlength=len(words))
         # positions by falling frequency take fewest bytes
         order = np.argsort(-counts, kind="stable")
         rank = np.empty(len(order), dtype=np.uint32)
@@ -108,30 +138,32 @@ class Chunk:
         self.lengths = np.array(row["lengths"], dtype=np.int64)
         n = int(self.lengths.sum())
         self.tokens = words[decode_ranks(np.frombuffer(row["control"], np.uint8), np.frombuffer(row["data"], np.uint8), n)]
-        self.doc = np.repeat(np.arange(len(self.lengths)), self.lengths)
-        self.train = np.array(row["trains"], dtype=bool)[self.doc]
-        self.place = np.arange(n) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths)
+        self.train = np.repeat(np.array(row["trains"], dtype=bool), self.lengths)
+        self.starts = np.cumsum(self.lengths) - self.lengths
         self.ids = row["doc_ids"]
 
     def before(self, k: int) -> np.ndarray:
         """The token k places earlier in the document."""
         out = np.full(len(self.tokens), START)
         out[k:] = self.tokens[: len(out) - k] if k else self.tokens
-        out[self.place < k] = START
+        for j in range(k):
+            out[self.starts[self.lengths > j] + j] = START
         return out
 
     def grams(self, order: int) -> np.ndarray:
         """Keys of the n-grams that end at each token; order 0: all one."""
-        key = np.zeros(len(self.tokens), np.uint64)
-        for k in range(order):
-            key = mix(key * np.uint64(3) + self.before(k))
-        return key
+        return self._folded(np.zeros(len(self.tokens), np.uint64), range(order))
 
     def contexts(self, order: int) -> np.ndarray:
         """Keys of the order - 1 tokens before each token."""
-        key = np.full(len(self.tokens), np.uint64(order))
-        for k in range(1, order):
-            key = mix(key * np.uint64(3) + self.before(k))
+        return self._folded(np.full(len(self.tokens), np.uint64(order)), range(1, order))
+
+    def _folded(self, key: np.ndarray, places: range) -> np.ndarray:
+        for k in places:
+            before = self.before(k)
+            for at in range(0, len(key), BLOCK):
+                part = key[at : at + BLOCK]
+                part[:] = mix(part * np.uint64(3) + before[at : at + BLOCK])
         return key
 
 
@@ -190,15 +222,14 @@ class Tables:
         kinds = "chunk long, bucket int, keys binary, payload array<binary>"
 
         def split(batches):
-            for b in batches:
-                for row in b.to_pylist():
-                    keys, payload = ask(Chunk(row), answers.of(row["chunk"], row["folder"]))
-                    bucket = (keys >> np.uint64(64 - bits)).astype(np.int64)
-                    cuts = np.flatnonzero(np.diff(bucket, prepend=-1, append=1 << bits))
-                    spans = list(zip(cuts[:-1].tolist(), cuts[1:].tolist()))
-                    if not spans:
-                        continue
+            for row in _rows(batches):
+                keys, payload = ask(Chunk(row), answers.of(row["chunk"], row["folder"]))
+                bucket = (keys >> np.uint64(64 - bits)).astype(np.int64)
+                cuts = np.flatnonzero(np.diff(bucket, prepend=-1, append=1 << bits))
+                spans = list(zip(cuts[:-1].tolist(), cuts[1:].tolist()))
+                if spans:
                     cols = [[row["chunk"]] * len(spans), [int(bucket[s]) for s, _ in spans], [_shut(keys[s:e]) for s, e in spans], [[p[s:e].tobytes() for p in payload] for s, e in spans]]
+                    del keys, payload, bucket
                     yield pa.RecordBatch.from_arrays([pa.array(cols[0], pa.int64()), pa.array(cols[1], pa.int32()), pa.array(cols[2], pa.binary()), pa.array(cols[3], pa.list_(pa.binary()))], names=["chunk", "bucket", "keys", "payload"])
 
         def reduce(table):
@@ -265,23 +296,26 @@ class Answers:
     def probability(self, c: Chunk, order: int) -> np.ndarray:
         """P(token | order - 1 tokens before), at each token of the chunk."""
         if order == 1:
-            words, inverse = np.unique(c.tokens, return_inverse=True)
+            _, inverse = _distinct(c.tokens)
             (counts,) = self.get("count1", "<i8")
             facts = self.known[1]
             p = np.where(counts > 0, _discounted(counts, facts["d"]) * facts["scale"], facts["unseen"])
             return p[inverse]
-        lower = self.probability(c, order - 1)
+        out = self.probability(c, order - 1)
         counts = self.counts(c, order)
-        contexts, inverse = np.unique(c.contexts(order), return_inverse=True)
-        total, kept, below = (x[inverse] for x in self.get(f"weight{order}", "<f8", "<f8", "<f8"))
-        seen = total > 0
-        left = np.maximum(1 - kept / np.maximum(total, 1), self.how.least / (total + 1))
-        held = (1 - left) * _discounted(counts, self.known[order]["d"]) / np.maximum(kept, 1e-300)
-        backed = left / np.maximum(1 - below, 1e-12) * lower
-        return np.where(seen, np.where(counts > 0, held, backed), lower)
+        _, inverse = _distinct(c.contexts(order))
+        told = self.get(f"weight{order}", "<f8", "<f8", "<f8")
+        for at in range(0, len(out), BLOCK):
+            part = slice(at, at + BLOCK)
+            lower, (total, kept, below) = out[part], (x[inverse[part]] for x in told)
+            left = np.maximum(1 - kept / np.maximum(total, 1), self.how.least / (total + 1))
+            held = (1 - left) * _discounted(counts[part], self.known[order]["d"]) / np.maximum(kept, 1e-300)
+            backed = left / np.maximum(1 - below, 1e-12) * lower
+            out[part] = np.where(total > 0, np.where(counts[part] > 0, held, backed), lower)
+        return out
 
     def counts(self, c: Chunk, order: int) -> np.ndarray:
-        grams, inverse = np.unique(c.grams(order), return_inverse=True)
+        _, inverse = _distinct(c.grams(order))
         counts, _ = self.get(f"count{order}", "<i8", "?")
         return counts[inverse]
 
@@ -289,8 +323,8 @@ class Answers:
 def _ask_counts(order: int):
     def ask(c: Chunk, _: Answers):
         keys = c.tokens if order == 1 else c.grams(order)
-        grams, inverse = np.unique(keys, return_inverse=True)
-        return grams, [np.bincount(inverse, weights=c.train, minlength=len(grams)).astype("<i4")]
+        grams, inverse = _distinct(keys)
+        return grams, [np.bincount(inverse[c.train], minlength=len(grams)).astype("<i4")]
 
     return ask
 
@@ -311,13 +345,14 @@ def _add_counts(order: int, cutoff: int):
 
 def _ask_weights(order: int):
     def ask(c: Chunk, answers: Answers):
-        grams, at, inverse = np.unique(c.grams(order), return_index=True, return_inverse=True)
+        at = _distinct(c.grams(order), first=True)[1]
         counts, owner = answers.get(f"count{order}", "<i8", "?")
-        lower = answers.probability(c, order - 1)
-        contexts, place = np.unique(c.contexts(order), return_inverse=True)
         mine = np.flatnonzero(owner & (counts > 0))
-        where = place[at[mine]]
-        sums = [counts[mine].astype(float), _discounted(counts[mine], answers.known[order]["d"]), lower[at[mine]]]
+        at, counts = at[mine], counts[mine]
+        lower = answers.probability(c, order - 1)[at]
+        contexts, place = _distinct(c.contexts(order))
+        where = place[at]
+        sums = [counts.astype(float), _discounted(counts, answers.known[order]["d"]), lower]
         return contexts, [np.bincount(where, weights=s, minlength=len(contexts)) for s in sums]
 
     return ask
@@ -353,16 +388,18 @@ def scored(tables: Tables) -> DataFrame:
     answers = tables.answers()
 
     def run(batches):
-        for b in batches:
-            for row in b.to_pylist():
-                c, a = Chunk(row), answers.of(row["chunk"], row["folder"])
-                words, inverse = np.unique(c.tokens, return_inverse=True)
-                (counts,) = a.get("count1", "<i8")
-                n, v, docs = a.known[1]["N"], a.known[1]["V"], len(c.lengths)
-                base = np.bincount(c.doc, weights=np.log10((counts + 0.5) / (n + 0.5 * (v + 1)))[inverse], minlength=docs)
-                score = np.bincount(c.doc, weights=np.log10(a.probability(c, a.how.order)), minlength=docs)
-                known = np.bincount(c.doc, weights=(counts > 0)[inverse], minlength=docs).astype(np.int64)
-                cols = [pa.array(row["doc_ids"], pa.int64()), pa.array(row["trains"], pa.bool_()), pa.array(c.lengths), pa.array(known), pa.array(np.full(docs, int(n))), pa.array(base), pa.array(score)]
-                yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "trains", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
+        for row in _rows(batches):
+            c, a = Chunk(row), answers.of(row["chunk"], row["folder"])
+            _, inverse = _distinct(c.tokens)
+            (counts,) = a.get("count1", "<i8")
+            n, v, docs = a.known[1]["N"], a.known[1]["V"], len(c.lengths)
+            doc = np.repeat(np.arange(docs), c.lengths)
+            base = np.bincount(doc, weights=np.log10((counts + 0.5) / (n + 0.5 * (v + 1)))[inverse], minlength=docs)
+            known = np.bincount(doc, weights=(counts > 0)[inverse], minlength=docs).astype(np.int64)
+            del inverse, doc
+            p = a.probability(c, a.how.order)
+            score = np.bincount(np.repeat(np.arange(docs), c.lengths), weights=np.log10(p, out=p), minlength=docs)
+            cols = [pa.array(row["doc_ids"], pa.int64()), pa.array(row["trains"], pa.bool_()), pa.array(c.lengths), pa.array(known), pa.array(np.full(docs, int(n))), pa.array(base), pa.array(score)]
+            yield pa.RecordBatch.from_arrays(cols, names=["doc_id", "trains", "n_tokens", "n_known", "train_tokens", "base_score", "score"])
 
     return tables.rows().mapInArrow(run, "doc_id long, trains boolean, n_tokens long, n_known long, train_tokens long, base_score double, score double")

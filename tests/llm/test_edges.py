@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import tracemalloc
+
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -247,3 +250,17 @@ def test_release(spark):
 
     df = common.stored(spark.range(5), "probe")
     assert df.count() == 5 and common.release(spark) >= 1 and common.release(spark) == 0
+
+
+def test_katz_memory():
+    """What a chunk's work holds at once: an executor's workers each have a chunk in hand."""
+    n, docs, rng = 200_000, 1000, np.random.default_rng(1)
+    control, data = token_files.encode_ranks((rng.zipf(1.3, n) % 20_000).astype(np.uint32))
+    words = rng.integers(0, 1 << 63, 20_000).astype("<u8")
+    row = {"words": words.tobytes(), "control": control, "data": data, "lengths": [n // docs] * docs, "trains": [True] * docs, "doc_ids": list(range(docs))}
+    tracemalloc.start()
+    keys, (counts,) = katz._ask_counts(2)(katz.Chunk(row), None)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert counts.sum() == n and (keys[1:] > keys[:-1]).all()
+    assert peak < 50 * n
