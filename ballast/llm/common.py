@@ -36,8 +36,8 @@ def packed(df: DataFrame, **columns: Column) -> DataFrame:
 
 
 def freed(spark: SparkSession) -> None:
-    """Lets Spark delete the shuffle files of frames that nobody holds any more, which else waits until the driver happens to collect its
-    garbage: for jobs of several large shuffles, one after the other."""
+    """Lets Spark delete the shuffle files and broadcasts of frames that nobody holds any more, which else waits until the driver happens to
+    collect its garbage: a job of many writes, one after the other, fills its heap and its store of broadcasts up to their limits first."""
     gc.collect()
     spark.sparkContext._jvm.System.gc()
 
@@ -47,6 +47,7 @@ def stored(df: DataFrame, label: str, compression: str = "snappy") -> DataFrame:
     spark = df.sparkSession
     path = made(f"{work_dir(spark)}/{label}-{uuid.uuid4().hex}")
     df.write.option("compression", compression).parquet(path)
+    freed(spark)
     return spark.read.schema(df.schema).parquet(path)
 
 

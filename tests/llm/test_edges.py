@@ -264,3 +264,13 @@ def test_katz_memory():
     tracemalloc.stop()
     assert counts.sum() == n and (keys[1:] > keys[:-1]).all()
     assert peak < 50 * n
+
+
+def test_stored_frees(spark, monkeypatch):
+    """What a stored table's making left on the driver goes before the next one is made."""
+    from ballast.llm import common
+
+    calls = []
+    monkeypatch.setattr(common, "freed", calls.append)
+    assert common.stored(spark.range(5), "five").count() == 5
+    assert calls == [spark]
